@@ -17,7 +17,41 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op2_hmm_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex.llm.hmm_lm import score
+
+    return score(read_table(spark, sf_dir, "documents"))
+
+
+def op3_cost_balanced_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex import _tokenizer_assets
+
+    from quadindex.llm.packing import pack
+
+    out = pack(read_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+    return out.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
+
+
+def op4_two_pass_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex.llm.sharding import row_size, shard_of, shuffle_into_shards
+
+    out = shuffle_into_shards(read_table(spark, sf_dir, "documents"), n_shards=40, seed=20)
+    return out.select("doc_id", row_size(out).alias("size"), F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32"), F.lit("key").alias("law"), "shard", "slot", shard_of(out["doc_id"], 41, 20).alias("grown_shard"))
+
+
+def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex import _tokenizer_assets
+
+    from quadindex.llm.token_counts import token_counts
+
+    return token_counts(read_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash_near_dedup": op1_simhash_near_dedup,
+    "op2_hmm_language_model": op2_hmm_language_model,
+    "op3_cost_balanced_packing": op3_cost_balanced_packing,
+    "op4_two_pass_shuffle": op4_two_pass_shuffle,
+    "op7_token_counts": op7_token_counts,
 }
 ORACLE_SQL: dict[str, str] = {}
