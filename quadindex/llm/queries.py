@@ -39,6 +39,20 @@ def op4_two_pass_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", row_size(out).alias("size"), F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32"), F.lit("key").alias("law"), "shard", "slot", shard_of(out["doc_id"], 41, 20).alias("grown_shard"))
 
 
+def op5_edit_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex.llm.decontam import leaks
+
+    return leaks(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
+
+
+def op6_preference_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex.llm.chat_format import preference_pairs, swapped_replies
+
+    out = preference_pairs(swapped_replies(read_table(spark, sf_dir, "conversations")))
+    loss = {c: F.aggregate(f"{c}_mask", F.lit(0), lambda n, s: n + s["end"] - s["begin"]) for c in ("chosen", "rejected")}
+    return out.select("pair_id", F.col("n_prompt_turns").cast("long").alias("n_prompt_turns"), "prompt", "chosen", "rejected", *[e.cast("long").alias(f"{c}_loss_chars") for c, e in loss.items()])
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quadindex import _tokenizer_assets
 
@@ -47,11 +61,36 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(read_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op8_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex.llm.quality_knn import quality
+
+    return quality(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+
+
+def op9_fuzzy_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex.llm.line_dedup import dedup_lines
+
+    out = dedup_lines(read_table(spark, sf_dir, "documents"))
+    return out.select("doc_id", F.col("n_lines").cast("long").alias("n_lines"), F.col("n_dropped").cast("long").alias("n_dropped"), "emptied", F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32"))
+
+
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quadindex.llm.quality_rules import judged
+
+    out = judged(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash_near_dedup": op1_simhash_near_dedup,
     "op2_hmm_language_model": op2_hmm_language_model,
     "op3_cost_balanced_packing": op3_cost_balanced_packing,
     "op4_two_pass_shuffle": op4_two_pass_shuffle,
+    "op5_edit_decontamination": op5_edit_decontamination,
+    "op6_preference_format": op6_preference_format,
     "op7_token_counts": op7_token_counts,
+    "op8_quality_neighbours": op8_quality_neighbours,
+    "op9_fuzzy_line_dedup": op9_fuzzy_line_dedup,
+    "op10_quality_rules": op10_quality_rules,
 }
 ORACLE_SQL: dict[str, str] = {}
