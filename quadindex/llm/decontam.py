@@ -3,8 +3,9 @@
 Texts are lower-cased words (runs of letters, digits and underscores) and the edit distance counts words. An item of m
 words is found in a document where some passage is at most ``floor((1 - similarity) * m)`` edits away.
 
-1. Item-sized windows. So few edits leave a run of words of the item intact (pigeonhole), so only windows that a run of
-   ``_seed_length(m)`` equal words lines up with the item can qualify; this loses nothing.
+1. Item-sized windows. k edits destroy at most q grams of q words each, so a passage that qualifies shares m - q + 1 - kq
+   grams with the item at least, at offsets that differ by k at most. Only windows at the offsets of so many shared grams
+   are looked at; this loses nothing.
 2. CGK random walk. Windows and items are embedded: a walk of 3m steps copies the current word and moves on by a random
    bit of (step, word), so a small edit distance becomes a small Hamming distance. Each table samples positions of a walk
    of its own and lets pass what agrees there; the number of tables reaches the target recall for the items
@@ -113,6 +114,9 @@ class Items:
             keys = np.array(sorted(by), dtype=np.int64)
             counts = np.array([len(by[g]) for g in keys.tolist()])
             self.seeds[n] = (keys, np.concatenate(([0], np.cumsum(counts))), np.array([p for g in keys.tolist() for p in by[g]], dtype=np.int64))
+        self.limits = np.array([limit_of(len(x), similarity) for x in self.ids], dtype=np.int64)
+        sizes = np.array([len(x) for x in self.ids], dtype=np.int64)
+        self.shared = {n: np.maximum(1, sizes - n + 1 - self.limits * n) for n in self.seeds}
         self.walks = {}
         by_size: dict[int, list[int]] = {}
         for k, x in enumerate(self.ids):
@@ -179,7 +183,8 @@ class Items:
             item, place = places[src, 0], places[src, 1]
             pos = np.repeat(at, each)
             doc = np.searchsorted(begin, pos, side="right") - 1
-            found.append(np.stack([doc, item, pos - begin[doc] - place], axis=1))
+            hits = np.stack([doc, item, pos - begin[doc] - place], axis=1)
+            found.append(self._dense(hits[np.lexsort(hits.T[::-1])], n))
         cand = np.unique(np.concatenate(found), axis=0)
         out: dict[tuple[int, int], tuple[int, int, int]] = {}
         length = np.array([len(x) for x in self.ids])[cand[:, 1]]
@@ -203,6 +208,18 @@ class Items:
                         out[t, i] = (x, e, m)
         return [(t, i, e, x, m) for (t, i), (x, e, m) in sorted(out.items())]
 
+    def _dense(self, hits: np.ndarray, q: int) -> np.ndarray:
+        """Of the sorted (text, item, offset) of shared grams, those with as many others nearby as a passage must share."""
+        at = np.arange(len(hits))
+        last = at + self.shared[q][hits[:, 1]] - 1
+        end = np.minimum(last, len(hits) - 1)
+        full = (last < len(hits)) & (hits[end, 0] == hits[:, 0]) & (hits[end, 1] == hits[:, 1]) & (hits[end, 2] - hits[:, 2] <= self.limits[hits[:, 1]])
+        # every hit from a full one to the end of its run counts
+        marks = np.zeros(len(hits) + 1, dtype=np.int64)
+        np.add.at(marks, at[full], 1)
+        np.add.at(marks, end[full] + 1, -1)
+        return hits[np.cumsum(marks[:-1]) > 0]
+
     @staticmethod
     def _cut(line, begin, sizes, doc, start, n) -> np.ndarray:
         at = start[:, None] + np.arange(n)
