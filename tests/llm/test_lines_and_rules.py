@@ -53,11 +53,36 @@ def test_lines_keep_one_of_each_group(spark):
     )
     assert all(got[k] >= n for k, n in want.items())
     assert got[3, None, 0, None] == 1 or got[3, None, 0, False] == 1
-    assert edit(near, prose[0]) <= 0.2 * len(near)
+    assert edit(near.split(), prose[0].split()) <= 0.2 * len(near.split())
     assert all(r["n_chars"] == len(r["text"] or "") for r in rows)
     assert dedup_lines(docs.limit(0)).count() == 0
 
 
+def test_fingerprints_are_weighted_majorities(spark):
+    import xxhash
+
+    import quadindex.llm.line_dedup as m
+
+    rng = random.Random(3)
+    texts = [" ".join("x" * rng.randrange(1, 12) + str(rng.randrange(99)) for _ in range(n)) for n in (5, 6, 40, 1023, 1024, 3000)]
+    rows = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "__rid long, text string")
+    got = {r["first_rid"]: r["fp"] & (2**64 - 1) for r in m.classes(rows).collect()}
+
+    def vote(words):
+        u = [min(len(w) ** 2 // 4, m.HEAVIEST) for w in words]
+        h = [xxhash.xxh64_intdigest(w, 42) for w in words]
+        return sum(1 << b for b in range(64) if 2 * sum(k for k, x in zip(u, h, strict=True) if x >> b & 1) > sum(u))
+
+    for i, t in enumerate(texts):
+        w = t.split(" ")
+        parts = [vote(w[k : k + m.PIECE]) for k in range(0, len(w), m.PIECE)]
+        want = parts[0]
+        if len(parts) > 1:
+            later = sorted(x - (1 << 64) if x >> 63 else x for x in parts[1:])
+            want ^= (later[0] if later[0] == later[-1] else later[0] ^ later[-1]) & (2**64 - 1)
+        assert got[i] == want
+
+
 def test_hot_variants_of_one_line(spark, monkeypatch):
     import quadindex.llm.line_dedup as m
 
