@@ -6,6 +6,7 @@ import math
 from collections import Counter
 from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -38,6 +39,14 @@ def frequencies(texts: DataFrame, split: Callable[[str], Iterable[str]]) -> Data
     return texts.mapInArrow(run, "s string, n long").groupBy("s").agg(F.sum("n").alias("n"))
 
 
+def tails(counts: list[Counter[str]]) -> pa.Array:
+    """A list of (s, n) for each counter, as array<struct<s: string, n: int>>."""
+    offsets = np.concatenate(([0], np.cumsum([len(c) for c in counts]))).astype(np.int32)
+    s = pa.array([x for c in counts for x in c], pa.string())
+    n = pa.array([x for c in counts for x in c.values()], pa.int32())
+    return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.StructArray.from_arrays([s, n], names=["s", "n"]))
+
+
 def head(table: DataFrame, n: str = "n", bound: int = HEAD) -> DataFrame:
     """The most frequent rows: all those above a frequency, chosen so that there are at most ``bound``.
     A histogram of a few hundred classes of frequencies decides; nothing is sorted."""

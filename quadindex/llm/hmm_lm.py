@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from quadindex.llm.common import id_remainder, text_or_empty, written
-from quadindex.llm.freq import frequencies, head
+from quadindex.llm.freq import frequencies, head, tails
 
 OWN, SHARED, STATES = 2048, 1024, 8
 END = OWN + SHARED
@@ -275,10 +275,10 @@ def score(docs: DataFrame, rounds: int = 3) -> DataFrame:
                     k[rare] = [shared_class(w) for w in tail]
                 k = np.append(k, END)
                 hit = i[i >= 0]
-                for c, v in zip(out, (len(ws) + 1, len(hit) + (n_train > 0), float(logs[hit].sum()) + end_log, float(per_class[k].sum()), k.astype("<u2").tobytes(), [{"s": w, "n": n} for w, n in Counter(tail).items()]), strict=True):
+                for c, v in zip(out, (len(ws) + 1, len(hit) + (n_train > 0), float(logs[hit].sum()) + end_log, float(per_class[k].sum()), k.astype("<u2").tobytes(), Counter(tail)), strict=True):
                     c.append(v)
-            types = (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.binary(), pa.list_(pa.struct([("s", pa.string()), ("n", pa.int32())])))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), *(pa.array(c, t) for c, t in zip(out, types, strict=True))], names=["rid", "doc_id", "held_out", "n_tokens", "known", "log_known", "log_class", "cls", "tail"])
+            types = (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.binary())
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), *(pa.array(c, t) for c, t in zip(out, types, strict=False)), tails(out[5])], names=["rid", "doc_id", "held_out", "n_tokens", "known", "log_known", "log_class", "cls", "tail"])
 
     coded = rows.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "held_out", "text")
     coded = written(coded.mapInArrow(encode, f"rid long, doc_id {kind}, held_out boolean, n_tokens long, known long, log_known double, log_class double, cls binary, tail array<struct<s: string, n: int>>"), "coded")

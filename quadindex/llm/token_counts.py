@@ -20,13 +20,15 @@ import os
 from collections import Counter
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import compress, repeat
+from operator import not_
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from quadindex.llm.common import text_or_empty, written
-from quadindex.llm.freq import frequencies, head
+from quadindex.llm.freq import frequencies, head, tails
 
 
 class PreTokenizer:
@@ -104,22 +106,17 @@ def token_counts(docs: DataFrame, path: str, limit: int = 512) -> DataFrame:
     kind = rows.schema["doc_id"].dataType.simpleString()
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pre, get = pre_tokenizer(path), known.value.get
+        pre, get, nothing = pre_tokenizer(path), known.value.get, Counter()
         for b in it:
-            sizes, sums, tails = [], [], []
+            sizes, sums, rest = [], [], []
             for x in b.column(2):
                 text = x.as_py()
-                total, rest = 0, []
-                for s, n in Counter(pre.split(text)).items():
-                    c = get(s)
-                    if c is None:
-                        rest.append((s, n))
-                    else:
-                        total += c * n
+                parts = pre.split(text)
+                counts = list(map(get, parts, repeat(0)))  # an unknown one has none, a known one has one at least
                 sizes.append(len(text.encode()))
-                sums.append(total)
-                tails.append([{"s": s, "n": n} for s, n in rest])
-            tail = pa.array(tails, pa.list_(pa.struct([("s", pa.string()), ("n", pa.int32())])))
+                sums.append(sum(counts))
+                rest.append(Counter(compress(parts, map(not_, counts))) if 0 in counts else nothing)
+            tail = tails(rest)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(sizes, pa.int64()), pa.array(sums, pa.int64()), tail], names=["rid", "doc_id", "n_bytes", "known", "tail"])
 
     counted = rows.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "text")
