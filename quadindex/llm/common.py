@@ -3,11 +3,10 @@
 from __future__ import annotations
 
 import atexit
+import math
 import tempfile
 import uuid
-from collections.abc import Callable, Iterator
 
-import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -85,10 +84,11 @@ def id_remainder(doc_id: Column, m: int) -> Column:
     return F.pmod(F.crc32(F.coalesce(doc_id.cast("string"), F.lit(""))), F.lit(m))
 
 
-def batches(fn: Callable[[pa.RecordBatch], pa.RecordBatch | None]) -> Callable[[Iterator], Iterator]:
-    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in it:
-            if b.num_rows and (out := fn(b)) is not None:
-                yield out
-
-    return run
+def key_blocks(n: int, max_bits: int, spare: int = 3) -> int:
+    """Into how many blocks to cut 64 bits so that the keys (all blocks but max_bits) have spare bits more than n
+    needs: keys stay short of chance meetings at any size. Any number of blocks above max_bits gives the same links."""
+    wanted = math.log2(max(2, n)) + spare
+    blocks = max_bits + 2
+    while blocks < 12 and 64 * (blocks - max_bits) / blocks < wanted:
+        blocks += 1
+    return blocks

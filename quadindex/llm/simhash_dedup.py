@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quadindex.llm.common import RID, text_or_empty, with_rid, written
+from quadindex.llm.common import RID, key_blocks, text_or_empty, with_rid, written
 from quadindex.llm.components import connected_components
 
 MAX_GROUP = 4096
@@ -148,9 +148,10 @@ def _links(max_bits: int):
     return run
 
 
-def similar_fingerprints(fps: DataFrame, max_bits: int = 4, blocks: int = 6) -> DataFrame:
+def similar_fingerprints(fps: DataFrame, max_bits: int = 4, blocks: int | None = None) -> DataFrame:
     """Edges (a, b) between distinct fingerprints (column fp) that connect exactly the fingerprints that links of at
-    most max_bits bits connect. blocks: more of them make longer keys for more rows; the links are the same."""
+    most max_bits bits connect. blocks: more of them make longer keys for more rows (the number follows the rows' count); the links are the same."""
+    blocks = blocks or key_blocks(fps.count(), max_bits)
     masks = F.array(*[F.lit(m) for m in _block_keys(blocks, blocks - max_bits)])
     keyed = fps.select("fp", F.explode(masks).alias("mask")).select("mask", F.col("fp").bitwiseAND(F.col("mask")).alias("key"), "fp")
     heavy = keyed.groupBy("mask", "key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > MAX_GROUP)
@@ -164,7 +165,7 @@ def similar_fingerprints(fps: DataFrame, max_bits: int = 4, blocks: int = 6) ->
     return dealt.mapInArrow(_links(max_bits), "a long, b long").distinct()
 
 
-def near_duplicates(docs: DataFrame, width: int = 4, max_bits: int = 4, blocks: int = 6) -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = 4, max_bits: int = 4, blocks: int | None = None) -> DataFrame:
     """(__rid, doc_id, fp, component_id, keep): component_id is the smallest doc_id reachable over links, itself
     included; keep marks one row of each component, the first row of that id."""
     rows = written(fingerprints(docs, width), "fingerprints")

@@ -79,10 +79,11 @@ def test_heavy_key_is_dealt_over_chunks(spark, monkeypatch):
         fps |= {c ^ sum(1 << rng.randrange(64) for _ in range(rng.randrange(4))) & (2**64 - 1) for _ in range(120)}
     fps = sorted(fps)
     signed = np.array(fps, dtype=np.uint64).view(np.int64).tolist()
-    edges = similar_fingerprints(spark.createDataFrame([(x,) for x in signed], "fp long"))
-    got = {(r["a"], r["b"]) for r in edges.collect()}
+    df = spark.createDataFrame([(x,) for x in signed], "fp long")
     want = plain_components(signed, [(signed[i], signed[j]) for i in range(len(fps)) for j in range(i) if (fps[i] ^ fps[j]).bit_count() <= 4])
-    assert plain_components(signed, got) == want
+    for blocks in (None, 5, 8):
+        got = {(r["a"], r["b"]) for r in similar_fingerprints(df, blocks=blocks).collect()}
+        assert plain_components(signed, got) == want
 
 
 def test_components_of_paths_and_stars(spark):
