@@ -73,6 +73,13 @@ def main() -> None:
     run("polygon_query_box", lambda: query.polygon_query(nations, t, 8, "box"))
     run("join_candidates_d7", lambda: query.join_candidates(g.edges(1), g.edges(2), 7))
     run("mbr_candidates", lambda: baselines.mbr_candidates(g.edges(1), g.edges(2)))
+    few = written(g.edges(2).where("polygon_id < 20000020"), "few")  # what the serial code can manage
+    rows = few.join(dec.seed_quadrants(few, 7), "polygon_id").toPandas()
+    own = [(pid, [(int(r), bool(b), *map(int, xy)) for r, b, *xy in p[["ring_id", "is_hole", "x1", "y1", "x2", "y2"]].itertuples(index=False)], int(p.z.iloc[0]), int(p.lev.iloc[0])) for pid, p in rows.groupby("polygon_id")]
+    start = time.perf_counter()
+    facts["serial_rows"] = len(baselines.serial_covers(iter(own), 7))
+    took["serial_20_polygons_g2_d7"] = round(time.perf_counter() - start, 3)
+    run("level_wise_20_polygons_g2_d7", lambda: dec.decompose(few, 7))
     run("stack_baseline_g2_d6", lambda: baselines.stack_cover(g.edges(2), 6))
     run("level_wise_g2_d6", lambda: dec.decompose(g.edges(2), 6))
 

@@ -7,21 +7,22 @@ whole-stage code and lets the recursive-SQL variant use the same definitions.
 from __future__ import annotations
 
 
-def _side(x: str, y: str) -> str:
-    """Sign tells on which side of the edge's line a point is."""
-    return f"((x2 - x1) * ({y} - y1) - (y2 - y1) * ({x} - x1))"
+def touches(ox: str, oy: str, w: str) -> str:
+    """The edge touches the closed square with lower-left corner (ox, oy) and side w: their bounds meet, and the corners
+    don't all lie strictly on one side of the edge's line. The side of the other corners is the first one's, shifted."""
+    side = f"((x2 - x1) * ({oy} - y1) - (y2 - y1) * ({ox} - x1))"
+    shifts = f"(y1 - y2) * {w}", f"(x2 - x1) * {w}"
+    low, high = (f"{side} + " + " + ".join(f"{f}({s}, 0)" for s in shifts) for f in ("least", "greatest"))
+    return f"(least(x1, x2) <= {ox} + {w} and greatest(x1, x2) >= {ox} and least(y1, y2) <= {oy} + {w} and greatest(y1, y2) >= {oy} and {low} <= 0 and {high} >= 0)"
 
 
-def touches(bx: str, by: str, w: str) -> str:
-    """The edge touches the closed square with lower-left corner (bx, by) and side w."""
-    x, y = f"({bx} + {w})", f"({by} + {w})"
-    corners = ", ".join(_side(a, b) for a in (bx, x) for b in (by, y))
-    return f"(least(x1, x2) <= {x} and greatest(x1, x2) >= {bx} and least(y1, y2) <= {y} and greatest(y1, y2) >= {by} and least({corners}) <= 0 and greatest({corners}) >= 0)"
+def _way(a: str, b: str) -> str:
+    return f"(case when {b} > {a} then 1 else -1 end)"
 
 
 def crosses_ray(px: str, py: str) -> str:
     """A ray from the point to the right crosses the edge (half open in y, strictly right)."""
-    return f"((y1 > {py}) <> (y2 > {py}) and (({py} - y1) * (x2 - x1) - ({px} - x1) * (y2 - y1)) * sign(y2 - y1) > 0)"
+    return f"((y1 > {py}) <> (y2 > {py}) and (({py} - y1) * (x2 - x1) - ({px} - x1) * (y2 - y1)) * {_way('y1', 'y2')} > 0)"
 
 
 def crosses_upright(px: str, py: str, rise: str) -> str:
@@ -29,8 +30,8 @@ def crosses_upright(px: str, py: str, rise: str) -> str:
     that passes exactly through an end is placed by its slope."""
 
     def above(y: str) -> str:
-        height = f"(((y1 - {y}) * (x2 - x1) + (y2 - y1) * ({px} - x1)) * sign(x2 - x1))"
-        return f"({height} > 0 or ({height} = 0 and (y2 - y1) * sign(x2 - x1) > 0))"
+        height = f"(((y1 - {y}) * (x2 - x1) + (y2 - y1) * ({px} - x1)) * {_way('x1', 'x2')})"
+        return f"({height} > 0 or ({height} = 0 and (y2 - y1) * {_way('x1', 'x2')} > 0))"
 
     return f"((x1 > {px}) <> (x2 > {px}) and {above(py)} and not {above(f'({py} + {rise})')})"
 

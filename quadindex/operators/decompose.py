@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable
+from copy import copy
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -127,6 +128,7 @@ class _Clipped:
         # nothing of a polygon lies at its seed's lower-left corner: borders of quadrants are even, vertices odd
         self.live = seeds.select(*QUAD, F.lit(0).alias("outer_in"), F.lit(0).alias("hole_in"))
         self.pairs = with_hole_bounds(edges).join(with_box(seeds.select(*QUAD), h).drop("ow"), "polygon_id")
+        self.n = self.live.count()
 
     def step(self, levels: int, max_depth: int) -> DataFrame:
         """One round. Gives all tested children with rel; live quadrants and pairs move on."""
@@ -149,20 +151,29 @@ class _Clipped:
         tested = grouped.join(flags, ["polygon_id", "pz", "plev"]).select(*QUAD, "border", "ring", F.expr("outer_in ^ d_outer").alias("outer_in"), F.expr("hole_in ^ d_hole").alias("hole_in"))
         tested = written(tested.select(*QUAD, "outer_in", "hole_in", F.expr(_REL).alias("rel")), "round")
         self.live = tested.where("rel in ('C', 'E')").where(F.col("lev") < max_depth).drop("rel")
-        kept = [c for c in self.pairs.columns]
-        if self.live.isEmpty():
-            self.pairs = self.pairs.limit(0)
-        else:
-            self.pairs = written(touch.where((F.col("lev") < max_depth) & F.col("touch")).select(*kept), "pairs")
+        self.n = self.live.count()
+        if self.n:
+            self.pairs = written(touch.where((F.col("lev") < max_depth) & F.col("touch")).select(*self.pairs.columns), "pairs")
         return tested
 
+    def parts(self, k: int) -> list[_Clipped]:
+        """k states, each with about a k-th of the live quadrants."""
+        out = []
+        for i in range(k):
+            part = copy(self)
+            mine = F.pmod(F.xxhash64(*QUAD), F.lit(k)) == i
+            part.live, part.pairs = self.live.where(mine), self.pairs.where(mine)
+            part.n = part.live.count()
+            out.append(part)
+        return out
+
 
 def _chunks(df: DataFrame, n: int, cap: int | None) -> list[DataFrame]:
-    """Parts of about cap rows, dealt by the polygon's hash."""
+    """Parts of about cap rows, dealt by the quadrant's hash."""
     if not cap or n <= cap:
         return [df]
     k = -(-n // cap)
-    return [df.where(F.pmod(F.xxhash64("polygon_id"), F.lit(k)) == i) for i in range(k)]
+    return [df.where(F.pmod(F.xxhash64(*QUAD), F.lit(k)) == i) for i in range(k)]
 
 
 def decompose(
@@ -199,14 +210,15 @@ def decompose(
         done.append(tested.where(wanted | final).select(*QUAD, "rel"))
 
     if kernel == "clip" and fresh:
-        first = live.agg(F.count(F.lit(1)), F.min("lev")).first()
-        waiting = [(c, first[1]) for c in _chunks(live, first[0], frontier_cap)] if first[0] else []
-        for part, lev in waiting:
-            state = _Clipped(edges, part, h)
-            while lev < max_depth:
-                tested = state.step(split_levels, max_depth)
-                finished(tested)
-                lev += split_levels
+        states = [_Clipped(edges, live, h)]
+        while states:
+            state = states.pop()
+            if frontier_cap and state.n > frontier_cap:
+                state, *later = state.parts(-(-state.n // frontier_cap))
+                states += later
+            if state.n:
+                finished(state.step(split_levels, max_depth))
+                states.append(state)
     else:
         waiting = [(live, live.count())]
         test = "join" if kernel == "clip" else kernel

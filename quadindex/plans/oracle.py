@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-from quadindex.functions import geometry as g
 from quadindex.sources.model import DEPTH, edges_sql, layers_sql, points_sql, vertices_sql, windows_sql
 
 
@@ -10,11 +9,6 @@ def duck(sql: str) -> str:
     return sql.replace("{div}", "//")
 
 
-def morton_sql(x: str, y: str, h: int) -> str:
-    """Sum over bit positions; no masks."""
-    return f"(select sum(((({x}) // (2 ** b)::bigint) % 2) * (4 ** b)::bigint + ((({y}) // (2 ** b)::bigint) % 2) * 2 * (4 ** b)::bigint)::bigint from generate_series(0, {h - 1}) bits(b))"
-
-
 def edges_cte(groups: tuple[int, ...], holes: bool = True) -> str:
     return "edges as (" + " union all ".join(f"select * from ({duck(edges_sql(k, False, holes))}) g{k}" for k in groups) + ")"
 
@@ -22,8 +16,9 @@ def edges_cte(groups: tuple[int, ...], holes: bool = True) -> str:
 def cells_cte(depth: int, source: str = "edges", name: str = "cells") -> str:
     """Every cell of the finest depth in each polygon's bounds, tested on its own: (polygon_id, qx, qy, z, rel)."""
     w = 1 << (DEPTH + 1 - depth)
-    touch = g.touches("ox", "oy", str(w))
-    ray = g.crosses_ray("ox", "oy")
+    sides = [f"((x2 - x1) * ({y} - y1) - (y2 - y1) * ({x} - x1))" for x in ("ox", f"(ox + {w})") for y in ("oy", f"(oy + {w})")]
+    touch = f"(least(x1, x2) <= ox + {w} and greatest(x1, x2) >= ox and least(y1, y2) <= oy + {w} and greatest(y1, y2) >= oy and least({', '.join(sides)}) <= 0 and greatest({', '.join(sides)}) >= 0)"
+    ray = "((y1 > oy) <> (y2 > oy) and ((oy - y1) * (x2 - x1) - (ox - x1) * (y2 - y1)) * sign(y2 - y1) > 0)"
     z = " + ".join(f"((qx // {1 << b}) % 2) * {4**b} + ((qy // {1 << b}) % 2) * {2 * 4**b}" for b in range(depth))
     return f"""{name}_box as (select polygon_id, min(least(x1, x2)) // {w} as x0, max(greatest(x1, x2)) // {w} as xe, min(least(y1, y2)) // {w} as y0, max(greatest(y1, y2)) // {w} as ye from {source} where not is_hole group by 1),
 {name}_hole as (select polygon_id, ring_id, min(least(x1, x2)) as hx1, min(least(y1, y2)) as hy1, max(greatest(x1, x2)) as hx2, max(greatest(y1, y2)) as hy2 from {source} where is_hole group by 1, 2),

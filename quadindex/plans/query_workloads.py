@@ -10,7 +10,7 @@ from quadindex.functions.sql import register_functions
 from quadindex.operators import baselines, measures, query, relational, tree
 from quadindex.operators import decompose as dec
 from quadindex.plans import oracle as o
-from quadindex.plans.workloads import _LAYERS, _MBR, _PIP, _TREE, QUADS, TREE_DEPTH, Given, quads, register
+from quadindex.plans.workloads import _LAYERS, _MBR, _PIP, _RAY, _TREE, ORACLE_SQL, QUADS, TREE_DEPTH, Given, quads, register
 from quadindex.session import written
 from quadindex.sources import formats, model
 from quadindex.sources.model import DEPTH
@@ -218,6 +218,18 @@ def intersection_area(spark, sf_dir):
     return baselines.intersection_area(g.cover((1,), 6), g.cover((2,), 6))
 
 
+def _centres(edges: str, name: str, depth: int) -> str:
+    w = 1 << (DEPTH + 1 - depth)
+    return f"""{name}_q as (select polygon_id, qx, unnest(generate_series(y0, ye)) as qy from (select polygon_id, y0, ye, unnest(generate_series(x0, xe)) as qx from (select polygon_id, min(least(x1, x2)) // {w} as x0, max(greatest(x1, x2)) // {w} as xe, min(least(y1, y2)) // {w} as y0, max(greatest(y1, y2)) // {w} as ye from {edges} group by 1) b) c),
+{name} as (select q.polygon_id, qx, qy from (select *, qx * {w} + {w // 2} as px, qy * {w} + {w // 2} as py from {name}_q) q join {edges} e on q.polygon_id = e.polygon_id group by 1, 2, 3 having sum(case when {_RAY} then 1 else 0 end) % 2 = 1)"""
+
+
+@register("intersection_cells", f"with {o.edges_cte((1,))}, qedges as ({o.duck(model.edges_sql(2))}), {_centres('edges', 'ca', 7)}, {_centres('qedges', 'cb', 7)} select ca.polygon_id as left_id, cb.polygon_id as right_id, count(*)::bigint as n_cells from ca join cb on ca.qx = cb.qx and ca.qy = cb.qy group by 1, 2")
+def intersection_cells(spark, sf_dir):
+    g = Given(spark, sf_dir)
+    return baselines.intersection_cells(g.edges(1), g.edges(2), 7)
+
+
 @register("point_query", f"with {o.edges_cte((1,))}, {o.points_cte()}, {_MBR}, {_PIP} select point_id, polygon_id from pip")
 def point_query(spark, sf_dir):
     g = Given(spark, sf_dir)
@@ -386,6 +398,12 @@ def udtf_ancestors(spark, sf_dir):
     return spark.sql("select id, t.z, t.lev from {q} q, lateral quad_ancestors(q.z, q.lev) t", q=quads(Given(spark, sf_dir)))
 
 
+@register("udtf_cover_window", ORACLE_SQL["window_cover"])
+def udtf_cover_window(spark, sf_dir):
+    register_functions(spark)
+    return spark.sql("select query_id, t.z, t.lev, t.rel from {w} w, lateral cover_window(w.xmin, w.ymin, w.xmax, w.ymax, 7) t", w=Given(spark, sf_dir).windows())
+
+
 @register("sql_functions", f"with {QUADS} select id, z, (cx // (2 ** (16 - lev))::bigint)::bigint as x, (cy // (2 ** (16 - lev))::bigint)::bigint as y, z // 4 as parent from quads")
 def sql_functions(spark, sf_dir):
     register_functions(spark)

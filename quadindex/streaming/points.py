@@ -20,9 +20,10 @@ _EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string,
 LATE = "30 days"
 
 
-def event_stream(spark: SparkSession, sf_dir: str, name: str = "events.parquet") -> DataFrame:
-    """The events table as a stream of files; ts as a timestamp for watermarks."""
-    rows = spark.readStream.schema(_EVENTS).option("recursiveFileLookup", "true").option("pathGlobFilter", "*.parquet").parquet(f"{sf_dir}/{name}")
+def event_stream(spark: SparkSession, sf_dir: str, name: str = "events.parquet", files_per_batch: int = 1000) -> DataFrame:
+    """The events table as a stream of files, in the order they were written; ts as a timestamp for watermarks."""
+    reader = spark.readStream.schema(_EVENTS).option("recursiveFileLookup", "true").option("pathGlobFilter", "*.parquet")
+    rows = reader.option("maxFilesPerTrigger", str(files_per_batch)).parquet(f"{sf_dir}/{name}")
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 

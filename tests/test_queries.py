@@ -1,6 +1,7 @@
 """Trees, queries, formats and streams on the small given tables."""
 
 import random
+import time
 
 import pytest
 from pyspark.sql import functions as F
@@ -144,11 +145,9 @@ def test_late_rows_are_dropped(spark, tmp_path):
     days = ["2024-01-01", "2024-03-01", "2024-01-02", "2024-03-02"]
     for i, d in enumerate(days):
         spark.sql(f"select {i}L as event_id, timestamp_ntz'{d}' as ts, 1L as user_id, 'a' as event_type, 1D as value, '' as props").write.mode("append").parquet(str(tmp_path / "e"))
-    stream = s.event_stream(spark, str(tmp_path), "e")
-    one = stream  # a file a batch, in the order of writing
-    spark.conf.set("spark.sql.files.maxFilesPerTrigger", "1")
-    got = s.run_available(s.once_per_event(one, "1 day"))
-    assert got.count() <= 4 and got.select("event_id").distinct().count() == got.count()
+        time.sleep(0.05)
+    got = s.run_available(s.once_per_event(s.event_stream(spark, str(tmp_path), "e", files_per_batch=1), "1 day"))
+    assert sorted(r["event_id"] for r in got.collect()) == [0, 1, 3]
 
 
 def test_plans_stay_in_the_jvm(given):
