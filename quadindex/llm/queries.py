@@ -93,4 +93,21 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_fuzzy_line_dedup": op9_fuzzy_line_dedup,
     "op10_quality_rules": op10_quality_rules,
 }
-ORACLE_SQL: dict[str, str] = {}
+#: Where SQL can say the same: turn by turn instead of by arrays.
+ORACLE_SQL: dict[str, str] = {
+    "op6_preference_format": """with t as (select distinct conv_id, turn, coalesce(role, 'user') as role, coalesce(text, '') as text from conversations where conv_id is not null and turn is not null),
+n as (select *, row_number() over (partition by conv_id order by turn, role, text) as i from t),
+u as (select conv_id, max(i) as upto from n where role = 'assistant' group by 1),
+c as (select n.conv_id as pair_id, i, role, text, upto from n join u on n.conv_id = u.conv_id where i <= upto),
+r as (select pair_id, i, role, text from c where i < upto union all select c.pair_id, c.i, o.role, o.text from c join c o on o.pair_id = xor(c.pair_id, 1) and o.i = o.upto where c.i = c.upto),
+p as (select c.pair_id, coalesce(min(c.i) filter (r.i is null or r.role <> c.role or r.text <> c.text) - 1, count(*)) as n from c left join r on c.pair_id = r.pair_id and c.i = r.i group by 1),
+s as (select 'c' as side, pair_id, i, role, text from c union all select 'r', pair_id, i, role, text from r),
+d as (select side, pair_id, i, role, text, i > n as later, '<|' || role || '|>' || chr(10) || text || '<|end|>' || chr(10) as turn from s join p using (pair_id))
+select p.pair_id, p.n::bigint as n_prompt_turns,
+  coalesce(string_agg(turn, '' order by i) filter (side = 'c' and not later), '') as prompt,
+  coalesce(string_agg(turn, '' order by i) filter (side = 'c' and later), '') as chosen,
+  coalesce(string_agg(turn, '' order by i) filter (side = 'r' and later), '') as rejected,
+  coalesce(sum(length(text) + 8) filter (side = 'c' and later and role = 'assistant'), 0)::bigint as chosen_loss_chars,
+  coalesce(sum(length(text) + 8) filter (side = 'r' and later and role = 'assistant'), 0)::bigint as rejected_loss_chars
+from p join d using (pair_id) group by 1, 2""",
+}
