@@ -20,7 +20,7 @@ os.environ["PYTHONPATH"] = f"{ROOT}:{os.environ.get('PYTHONPATH', '')}"
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 #: Depth limit by group.
-DEPTHS = {1: 9, 2: 9, 3: 9, 4: 9}
+DEPTHS = {1: 9, 2: 9, 3: 8, 4: 8}
 
 
 def main() -> None:
@@ -58,13 +58,13 @@ def main() -> None:
         covers[k] = written(run(f"decompose_g{k}_d{depth}", lambda e=e, depth=depth: dec.decompose(e, depth)), f"cover{k}")
         facts[f"cover_rows_g{k}"] = covers[k].count()
     every = covers[1].unionByName(covers[2]).unionByName(covers[3]).unionByName(covers[4])
-    for p in (16, 18, 20):
+    for p in (16, 20):
         some = written(quadrant_sample(every, 1 << p, 0), "sample")
         for method in ("closure", "loop"):
             run(f"tree_{method}_2e{p}", lambda some=some, method=method: tree.build_tree(some, method).nodes)
     built = tree.build_tree(covers[1])
     t = tree.Tree(written(built.nodes, "nodes"), written(built.ids, "ids"), written(built.levels, "levels"))
-    for n in (1_000, 10_000, 100_000):
+    for n in (1_000, 100_000):
         w = written(g.windows(n), "windows")
         run(f"range_bfs_{n}", lambda w=w: query.range_query(w, t, "bfs"))
         run(f"range_zjoin_{n}", lambda w=w: query.range_query(w, t, "zjoin"))

@@ -128,10 +128,10 @@ class _Clipped:
         # nothing of a polygon lies at its seed's lower-left corner: borders of quadrants are even, vertices odd
         self.live = seeds.select(*QUAD, F.lit(0).alias("outer_in"), F.lit(0).alias("hole_in"))
         self.pairs = with_hole_bounds(edges).join(with_box(seeds.select(*QUAD), h).drop("ow"), "polygon_id")
-        self.n = self.live.count()
+        self.measure()
 
     def step(self, levels: int, max_depth: int) -> DataFrame:
-        """One round. Gives all tested children with rel; live quadrants and pairs move on."""
+        """One round, nothing run yet. Gives all tested children with rel; live quadrants and pairs move on."""
         down = f"least({levels}, {max_depth} - lev)"
         rows = self.pairs.withColumn("c", F.explode(F.expr(f"sequence(0L, shiftleft(1L, 2 * {down}) - 1L)")))
         rows = rows.withColumnsRenamed({"z": "pz", "lev": "plev", "ox": "px", "oy": "py"}).withColumn("lev", F.expr(f"plev + {down.replace('lev', 'plev')}"))
@@ -149,13 +149,28 @@ class _Clipped:
         )
         flags = self.live.select("polygon_id", F.col("z").alias("pz"), F.col("lev").alias("plev"), "outer_in", "hole_in")
         tested = grouped.join(flags, ["polygon_id", "pz", "plev"]).select(*QUAD, "border", "ring", F.expr("outer_in ^ d_outer").alias("outer_in"), F.expr("hole_in ^ d_hole").alias("hole_in"))
-        tested = written(tested.select(*QUAD, "outer_in", "hole_in", F.expr(_REL).alias("rel")), "round")
+        tested = tested.select(*QUAD, "outer_in", "hole_in", F.expr(_REL).alias("rel"))
         self.live = tested.where("rel in ('C', 'E')").where(F.col("lev") < max_depth).drop("rel")
-        self.n = self.live.count()
+        self.pairs = touch.where((F.col("lev") < max_depth) & F.col("touch")).select(*self.pairs.columns)
+        return tested
+
+    def run(self, rounds: int, levels: int, max_depth: int) -> DataFrame:
+        """So many rounds in one job; what they tested and what goes on is written. Gives the tested quadrants, with the
+        round's number."""
+        steps = [self.step(levels, max_depth).withColumn("round", F.lit(k)) for k in range(rounds)]
+        tested = steps[0]
+        for t in steps[1:]:
+            tested = tested.unionByName(t)
+        tested = written(tested, "rounds")
+        self.live = tested.where((F.col("round") == rounds - 1) & F.col("rel").isin("C", "E") & (F.col("lev") < max_depth)).drop("rel", "round")
+        self.measure()
         if self.n:
-            self.pairs = written(touch.where((F.col("lev") < max_depth) & F.col("touch")).select(*self.pairs.columns), "pairs")
+            self.pairs = written(self.pairs, "pairs")
         return tested
 
+    def measure(self) -> None:
+        self.n, self.lowest = self.live.agg(F.count(F.lit(1)), F.min("lev")).first()
+
     def parts(self, k: int) -> list[_Clipped]:
         """k states, each with about a k-th of the live quadrants."""
         out = []
@@ -163,7 +178,7 @@ class _Clipped:
             part = copy(self)
             mine = F.pmod(F.xxhash64(*QUAD), F.lit(k)) == i
             part.live, part.pairs = self.live.where(mine), self.pairs.where(mine)
-            part.n = part.live.count()
+            part.measure()
             out.append(part)
         return out
 
@@ -186,12 +201,14 @@ def decompose(
     seeds: DataFrame | None = None,
     h: int = DEPTH,
     observe: Counter | None = None,
+    rounds_per_job: int = 3,
 ) -> DataFrame:
     """Cover (polygon_id, z, lev, rel) of every polygon in edges.
 
     split_levels: how many levels one round goes down (fan-out 4, 16, 64). frontier_cap: at most about so many live
     quadrants a round; what is above waits. seeds: quadrants to start from instead of the enclosing ones (they are split
-    untested). observe(round, tested) sees each round's tested quadrants.
+    untested). observe(round, tested) sees each round's tested quadrants. rounds_per_job: how many rounds of the clip kernel
+    run before results are written; later rounds of a job derive their edges anew from the job's first ones.
     """
     edges = valid_edges(edges)
     fresh = seeds is None
@@ -202,11 +219,12 @@ def decompose(
     final = F.col("rel").isin("C", "E") & (F.col("lev") >= max_depth)
     number = 0
 
-    def finished(tested: DataFrame) -> None:
+    def finished(tested: DataFrame, rounds: int = 1) -> None:
         nonlocal number
-        number += 1
-        if observe:
-            observe(number, tested)
+        for k in range(rounds):
+            number += 1
+            if observe:
+                observe(number, tested.where(F.col("round") == k).drop("round"))
         done.append(tested.where(wanted | final).select(*QUAD, "rel"))
 
     if kernel == "clip" and fresh:
@@ -217,7 +235,8 @@ def decompose(
                 state, *later = state.parts(-(-state.n // frontier_cap))
                 states += later
             if state.n:
-                finished(state.step(split_levels, max_depth))
+                rounds = 1 if frontier_cap else min(rounds_per_job, -(-(max_depth - state.lowest) // split_levels))
+                finished(state.run(rounds, split_levels, max_depth), rounds)
                 states.append(state)
     else:
         waiting = [(live, live.count())]
@@ -228,7 +247,7 @@ def decompose(
                 continue
             now, *later = _chunks(part, n, frontier_cap)
             waiting += [(c, c.count()) for c in later]
-            tested = written(classify(split(now, split_levels, max_depth), edges, test, h), "round")
+            tested = written(classify(split(now, split_levels, max_depth), edges, test, h).withColumn("round", F.lit(0)), "round")
             finished(tested)
             more = tested.where(F.col("rel").isin("C", "E") & (F.col("lev") < max_depth)).select(*QUAD)
             waiting.append((more, more.count()))

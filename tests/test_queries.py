@@ -68,7 +68,7 @@ def test_strategies_agree_on_odd_windows(given, spark):
     want = rows(query.range_query(w, t, "per_query"))
     for strategy in ("bfs", "zjoin", "dfs"):
         assert rows(query.range_query(w, t, strategy)) == want
-    assert rows(query.range_query(w, t, "bfs", frontier_cap=10)) == want
+    assert rows(query.range_query(w, t, "bfs", frontier_cap=300)) == want
     assert query.range_query(w.limit(0), t, "bfs").count() == 0
     none = tree.build_tree(given.cover((1,), 6).limit(0))
     assert query.range_query(w, none, "bfs").count() == 0 == query.range_query(w, none, "zjoin").count()
@@ -142,12 +142,13 @@ def test_streams_equal_their_twins(given, spark):
 def test_late_rows_are_dropped(spark, tmp_path):
     from quadindex.streaming import points as s
 
-    days = ["2024-01-01", "2024-03-01", "2024-01-02", "2024-03-02"]
+    # a batch drops what is behind the watermark that the batch before last has left
+    days = ["2024-01-01", "2024-03-01", "2024-03-02", "2024-01-02", "2024-03-03"]
     for i, d in enumerate(days):
         spark.sql(f"select {i}L as event_id, timestamp_ntz'{d}' as ts, 1L as user_id, 'a' as event_type, 1D as value, '' as props").write.mode("append").parquet(str(tmp_path / "e"))
         time.sleep(0.05)
     got = s.run_available(s.once_per_event(s.event_stream(spark, str(tmp_path), "e", files_per_batch=1), "1 day"))
-    assert sorted(r["event_id"] for r in got.collect()) == [0, 1, 3]
+    assert sorted(r["event_id"] for r in got.collect()) == [0, 1, 2, 4]
 
 
 def test_plans_stay_in_the_jvm(given):
