@@ -201,7 +201,7 @@ def decompose(
     seeds: DataFrame | None = None,
     h: int = DEPTH,
     observe: Counter | None = None,
-    rounds_per_job: int = 3,
+    rounds_per_job: int = 1,
 ) -> DataFrame:
     """Cover (polygon_id, z, lev, rel) of every polygon in edges.
 
