@@ -104,6 +104,39 @@ def test_hot_variants_of_one_line(spark, monkeypatch):
     assert kept() == plain and len(plain) < 40
 
 
+def test_all_pairs_of_the_wanted_similarity_are_linked(spark):
+    import quadindex.llm.line_dedup as m
+
+    rng = random.Random(12)
+    texts = []
+    for n in [5, 6, 7, 9, 10, 14, 15, 20, 20, 33, 50, 50, 100] * 4:
+        base = [f"{rng.choice('abc') * rng.randrange(1, 5)}{rng.randrange(40)}" for _ in range(n)]
+        texts.append(base)
+        for edits in (n // 10, n // 5, n // 5, n // 5 + 1):
+            own = list(base)
+            for at in rng.sample(range(n), edits):
+                kind = rng.randrange(4)
+                own[at] = own[at] if kind == 3 else f"{own[at]} new{rng.randrange(9)}" if kind == 2 else "" if kind == 1 and n > 9 else f"x{rng.randrange(99)}"
+            texts.append(" ".join(own).split())
+    texts = sorted({" ".join(t) for t in texts if len(t) >= m.MIN_WORDS})
+    words = [t.split() for t in texts]
+    size = [len(w) for w in words]
+    want = set()
+    for i, a in enumerate(words):
+        for j in range(i):
+            room = int(0.2 * max(size[i], size[j]) + 1e-9)
+            if abs(size[i] - size[j]) <= room and sum((Counter(a) - Counter(words[j])).values()) <= room and edit(a, words[j]) <= room:
+                want.add((j, i))
+    rows = spark.createDataFrame(list(enumerate(texts)), "__rid long, text string").coalesce(1)
+
+    def linked():
+        cls = m.written(m.signed(rows), "classes")
+        at = {r["h"]: r["first_rid"] for r in cls.collect()}
+        return {tuple(sorted((at[r["a"]], at[r["b"]]))) for r in m.linked(rows, cls, 0.8).collect()}
+
+    assert len(want) > 100 and linked() == want
+
+
 def test_base_measures_and_verdict(spark):
     rng = random.Random(4)
     words = [f"w{i}" for i in range(300)]
