@@ -10,7 +10,7 @@ def duck(sql: str) -> str:
 
 
 def edges_cte(groups: tuple[int, ...], holes: bool = True) -> str:
-    return "edges as (" + " union all ".join(f"select * from ({duck(edges_sql(k, False, holes))}) g{k}" for k in groups) + ")"
+    return "edges as (" + " union all ".join(f"select * from ({duck(edges_sql(k, holes))}) g{k}" for k in groups) + ")"
 
 
 def cells_cte(depth: int, source: str = "edges", name: str = "cells") -> str:

@@ -251,8 +251,7 @@ def vector_point_query(spark, sf_dir):
 @register("dataset_stats", "with " + ", ".join(f"v{k} as ({o.duck(model.vertices_sql(k))})" for k in (1, 2, 3, 4, 5)) + ", n as (" + " union all ".join(f"select polygon_id, count(*) as n from v{k} group by 1" for k in (1, 2, 3, 4, 5)) + ") select case when n >= 10 and n < 100 then 1 when n >= 100 and n < 1000 then 2 when n >= 1000 and n < 10000 then 3 when n >= 10000 and n < 100000 then 4 else 0 end as size_group, count(*)::bigint as n_polygons, sum(n)::bigint as n_vertices from n group by 1")
 def dataset_stats(spark, sf_dir):
     """Polygons and vertices by size group; 0 stands for none."""
-    large = model.is_large(spark, sf_dir)
-    sql = " union all ".join(f"select polygon_id, count(*) as n_vertices from ({model.vertices_sql(k, large)}) v{k} group by polygon_id" for k in (1, 2, 3, 4, 5))
+    sql = " union all ".join(f"select polygon_id, count(*) as n_vertices from ({model.vertices_sql(k)}) v{k} group by polygon_id" for k in (1, 2, 3, 4, 5))
     return measures.dataset_stats(model.spark_sql(spark, sf_dir, sql))
 
 

@@ -70,10 +70,9 @@ class Given:
 
     def query_nations(self) -> DataFrame:
         """Edges of the group 3 polygons of the nations in region 2."""
-        large = model.is_large(self.spark, self.sf_dir)
         nations = self.table("nation").where("n_regionkey = 2").select("n_nationkey")
         k = F.col("polygon_id") - 30_000_000
-        e = self.edges(3).withColumn("n_nationkey", (F.floor(k / 8) if large else k).cast("int"))
+        e = self.edges(3).withColumn("n_nationkey", k.cast("int"))
         return e.join(F.broadcast(nations), "n_nationkey", "left_semi").drop("n_nationkey")  # at most 25 nations
 
     def query_region(self) -> DataFrame:
@@ -169,7 +168,7 @@ def point_in_polygon(spark, sf_dir):
 
 @register("ring_validity", f"with {o.vertices_cte(5)}, r as (select polygon_id, 0 as ring_id, count(*) as n_vertices, max(x) - min(x) as dx, max(y) - min(y) as dy from vertices group by 1) select polygon_id, ring_id, n_vertices::bigint as n_vertices, case when n_vertices < 3 then 'few vertices' when dx = 0 or dy = 0 then 'no extent' end as problem from r")
 def ring_validity(spark, sf_dir):
-    v = model.spark_sql(spark, sf_dir, model.vertices_sql(5, model.is_large(spark, sf_dir)))
+    v = model.spark_sql(spark, sf_dir, model.vertices_sql(5))
     return formats.validate_rings(v.select("polygon_id", F.lit(0).alias("ring_id"), F.lit(False).alias("is_hole"), "x", "y"))
 
 

@@ -16,7 +16,7 @@ from quadindex.session import once, table
 DEPTH = 16
 UNITS = 1 << (DEPTH + 1)
 
-#: Fixed values of the polygon recipe: join path, key, radius in cells, by group; the second of a pair is for large inputs.
+#: Fixed values of the polygon recipe: join path, key, radius in cells, by group.
 _FROM = {
     1: "lineitem",
     2: "lineitem",
@@ -24,19 +24,14 @@ _FROM = {
     4: "lineitem join supplier on l_suppkey = s_suppkey join nation on s_nationkey = n_nationkey",
     5: "lineitem join orders on l_orderkey = o_orderkey",
 }
-_KEY = {1: "l_partkey", 2: "l_suppkey", 3: ("s_nationkey", "s_nationkey * 8 + l_linenumber"), 4: ("n_regionkey", "s_nationkey"), 5: "o_custkey"}
+_KEY = {1: "l_partkey", 2: "l_suppkey", 3: "s_nationkey", 4: "n_regionkey", 5: "o_custkey"}
 _RADIUS = {1: "512 + 32 * (k % 50)", 2: "2048 + 64 * (k % 64)", 3: "4096 + 256 * (k % 25)", 4: "12288 + 1024 * (k % 5)", 5: "256 + 0 * k"}
 TABLES = ("lineitem", "orders", "supplier", "nation", "part", "customer", "events", "embeddings")
 
 
-def key_of(g: int, large: bool = False) -> str:
-    k = _KEY[g]
-    return k if isinstance(k, str) else k[large]
-
-
-def vertices_sql(g: int, large: bool = False) -> str:
+def vertices_sql(g: int) -> str:
     """polygon_id, k, i, n, cx, cy, rad, x, y: outer ring vertices in order of i."""
-    key = f"cast({key_of(g, large)} as bigint)"
+    key = f"cast({_KEY[g]} as bigint)"
     return f"""select cast({g} * 10000000 + k as bigint) as polygon_id, k, i, n, cx, cy, rad,
         2 * ((cx * rad + reach * dx) {{div}} rad) + 1 as x, 2 * ((cy * rad + reach * dy) {{div}} rad) + 1 as y
       from (select k, i, n, cx, cy, rad, rad {{div}} 2 + lobe + jitter as reach,
@@ -53,9 +48,9 @@ def vertices_sql(g: int, large: bool = False) -> str:
                 from {_FROM[g]}) a) b) c) d) e"""
 
 
-def edges_sql(g: int, large: bool = False, holes: bool = True) -> str:
+def edges_sql(g: int, holes: bool = True) -> str:
     """polygon_id, ring_id, is_hole, edge_no, x1, y1, x2, y2; zero-length edges and rings of under 3 vertices are left out."""
-    v = vertices_sql(g, large)
+    v = vertices_sql(g)
     outer = f"""select polygon_id, 0 as ring_id, false as is_hole, i as edge_no, x as x1, y as y1,
         coalesce(lead(x) over (partition by polygon_id order by i), first_value(x) over (partition by polygon_id order by i)) as x2,
         coalesce(lead(y) over (partition by polygon_id order by i), first_value(y) over (partition by polygon_id order by i)) as y2
@@ -81,7 +76,7 @@ def points_sql() -> str:
     return """select event_id as point_id, ts, user_id, 2 * ((event_id * 2654435761 + user_id * 40503) % 65536) + 1 as x, 2 * ((event_id * 2246822519 + user_id * 30011) % 65536) + 1 as y from events"""
 
 
-def layers_sql(g: int, large: bool = False) -> str:
+def layers_sql(g: int) -> str:
     """polygon_id, layer_id."""
     from_, layer = {
         1: ("part", ("p_partkey", "p_brand")),
@@ -103,14 +98,9 @@ def spark_sql(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
     return spark.sql(text, **{t: table(spark, sf_dir, t) for t in names})
 
 
-def is_large(spark: SparkSession, sf_dir: str) -> bool:
-    return table(spark, sf_dir, "lineitem").count() > 300_000
-
-
 def edges(spark: SparkSession, sf_dir: str, groups: tuple[int, ...] = (1,), holes: bool = True) -> DataFrame:
     """Edges of the groups' polygons, derived once."""
-    large = is_large(spark, sf_dir)
-    sql = " union all ".join(f"select * from ({edges_sql(g, large, holes)}) g{g}" for g in groups)
+    sql = " union all ".join(f"select * from ({edges_sql(g, holes)}) g{g}" for g in groups)
     return once(spark, sf_dir, ("edges", *groups, holes), lambda: spark_sql(spark, sf_dir, sql))
 
 

@@ -177,3 +177,11 @@ def test_entry_works_without_the_training_data_folder(tmp_path):
     shutil.copy(root / "__spark_entry__.py", tmp_path)
     code = "import __spark_entry__ as e; q, o = e.queries(), e.oracle_sql(); assert 'tree_nodes' in q and set(o) <= set(q) and not any(n.startswith('op') or n == 'pipeline' for n in q)"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True, env={"PATH": "/usr/bin:/bin", "PYTHONPATH": str(tmp_path)})
+
+
+def test_polygons_have_one_recipe_at_every_size(spark):
+    for sf in ("sf0.001", "sf0.1"):  # 6,000 and 600,000 lineitem rows
+        e = model.edges(spark, f"/root/testdata/{sf}", (3, 4)).select("polygon_id").distinct()
+        ids = {r["polygon_id"] for r in e.collect()}
+        assert {i for i in ids if i >= 40_000_000} <= {40_000_000 + k for k in range(5)}
+        assert {i for i in ids if i < 40_000_000} <= {30_000_000 + k for k in range(25)}
