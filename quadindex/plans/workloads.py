@@ -298,6 +298,8 @@ def tiling_area(spark, sf_dir):
 
 
 _SWEEP = (5, 6, 7, 8)
+#: All groups, and the depth limits of the growth figures; too many cells for an oracle that tests each on its own.
+ALL_GROUPS, ALL_DEPTHS = (1, 2, 3, 4), (7, 8, 9, 10)
 
 
 def _sweep_sql(groups: tuple[int, ...], select: str) -> str:
@@ -306,9 +308,9 @@ def _sweep_sql(groups: tuple[int, ...], select: str) -> str:
     return f"with {o.edges_cte(groups)}, {ctes}, sweep as ({union}) {select}"
 
 
-def _sweep(g: Given, groups: tuple[int, ...]) -> DataFrame:
+def _sweep(g: Given, groups: tuple[int, ...], depths: tuple[int, ...] = _SWEEP) -> DataFrame:
     out = None
-    for d in _SWEEP:
+    for d in depths:
         rows = g.cover(groups, d).withColumn("max_depth", F.lit(d))
         out = rows if out is None else out.unionByName(rows)
     return out
@@ -321,8 +323,18 @@ def decompose_lev_sweep(spark, sf_dir):
 
 @register("quadrant_counts", _sweep_sql((1, 2), "select max_depth, (polygon_id // 10000000)::int as grp, count(*)::bigint as n from sweep group by 1, 2"))
 def quadrant_counts(spark, sf_dir):
-    """Quadrants generated for each depth limit and group."""
-    return _sweep(Given(spark, sf_dir), (1, 2)).groupBy("max_depth", F.expr("cast(polygon_id div 10000000 as int)").alias("grp")).agg(F.count(F.lit(1)).alias("n"))
+    """Quadrants generated for depth limits 5 to 8 in groups 1 and 2, as far as the oracle goes."""
+    return _counts(_sweep(Given(spark, sf_dir), (1, 2)))
+
+
+def _counts(sweep: DataFrame) -> DataFrame:
+    return sweep.groupBy("max_depth", F.expr("cast(polygon_id div 10000000 as int)").alias("grp")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@register("quadrant_counts_all")
+def quadrant_counts_all(spark, sf_dir):
+    """Quadrants generated for depth limits 7 to 10 in all four groups."""
+    return _counts(_sweep(Given(spark, sf_dir), ALL_GROUPS, ALL_DEPTHS))
 
 
 @register("growth_ratio", _sweep_sql((1,), ", s as (select max_depth, count(*) as n from sweep group by 1) select max_depth, n::bigint as n, (n * 1000 // lag(n) over (order by max_depth))::bigint as per_mille from s").replace(") , s as", "), s as"))
@@ -495,10 +507,21 @@ def quadrant_sample(cover: DataFrame, n: int, seed: int) -> DataFrame:
     + " union all ".join(f"select {k} as seed, {1 << p} as n_quadrants, count(*)::bigint as n_nodes from (select distinct d, z // (4 ** (lev - d))::bigint from s{k}, generate_series(0, 16) g(d) where d <= lev) t" for k, p in enumerate((10, 11, 12, 13))),
 )
 def tree_sample_build(spark, sf_dir):
-    """Trees of sampled quadrants of all groups, for four sizes and seeds."""
-    cover, out = Given(spark, sf_dir).cover((1, 2), 7), None
-    for seed, p in enumerate((10, 11, 12, 13)):
+    """Trees of sampled quadrants of groups 1 and 2: four sizes, each with a seed of its own, as far as the oracle goes."""
+    return _sampled(Given(spark, sf_dir).cover((1, 2), 7), list(enumerate((10, 11, 12, 13))))
+
+
+def _sampled(cover: DataFrame, samples: list[tuple[int, int]]) -> DataFrame:
+    """n_nodes of the tree of each sample: (seed, power of two)."""
+    out = None
+    for seed, p in samples:
         t = tree.build_tree(written(quadrant_sample(cover, 1 << p, seed), "sample"))
         row = t.nodes.agg(F.count(F.lit(1)).alias("n_nodes")).select(F.lit(seed).alias("seed"), F.lit(1 << p).alias("n_quadrants"), "n_nodes")
         out = row if out is None else out.unionByName(row)
     return out
+
+
+@register("tree_sample_build_all")
+def tree_sample_build_all(spark, sf_dir):
+    """Trees of sampled quadrants of all four groups: four seeds for each size from 2^10 to 2^14."""
+    return _sampled(Given(spark, sf_dir).cover(ALL_GROUPS, TREE_DEPTH), [(seed, p) for p in range(10, 15) for seed in range(4)])

@@ -185,3 +185,19 @@ def test_polygons_have_one_recipe_at_every_size(spark):
         ids = {r["polygon_id"] for r in e.collect()}
         assert {i for i in ids if i >= 40_000_000} <= {40_000_000 + k for k in range(5)}
         assert {i for i in ids if i < 40_000_000} <= {30_000_000 + k for k in range(25)}
+
+
+def test_counts_and_samples_cover_all_groups(spark, given, monkeypatch):
+    from quadindex.plans import workloads as w
+
+    monkeypatch.setattr(w, "ALL_DEPTHS", (4, 5))
+    got = {(r["max_depth"], r["grp"]): r["n"] for r in w.QUERIES["quadrant_counts_all"](spark, SF).collect()}
+    assert set(got) == {(d, g) for d in (4, 5) for g in (1, 2, 3, 4)}
+    assert all(got[5, g] == given.cover((g,), 5).count() for g in (3, 4))
+
+    samples = []
+    monkeypatch.setattr(w, "_sampled", lambda cover, s: samples.extend(s) or cover)
+    monkeypatch.setattr(w, "TREE_DEPTH", 5)
+    cover = w.QUERIES["tree_sample_build_all"](spark, SF)
+    assert {r[0] for r in cover.selectExpr("polygon_id div 10000000").distinct().collect()} == {1, 2, 3, 4}
+    assert sorted(samples) == [(seed, p) for seed in range(4) for p in range(10, 15)]
