@@ -137,6 +137,14 @@ def test_all_pairs_of_the_wanted_similarity_are_linked(spark):
     assert len(want) > 100 and linked() == want
 
 
+def test_white_space_makes_no_other_line(spark):
+    import quadindex.llm.line_dedup as m
+
+    texts = ["one two three four five", "one two three four five\r", "\tone  two\tthree four five ", "One two\x0bthree \x0c four five"]
+    rows = spark.createDataFrame(list(enumerate(texts)), "__rid long, text string").coalesce(1)
+    assert [(r["first_rid"], r["n"], r["size"]) for r in m.signed(rows).collect()] == [(0, 4, 5)]
+
+
 def test_base_measures_and_verdict(spark):
     rng = random.Random(4)
     words = [f"w{i}" for i in range(300)]
