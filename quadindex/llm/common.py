@@ -20,30 +20,34 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that ``spark.checkpoint.dir`` names; a temporary one only where that is unset (tests)."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
+    """The folder that ``spark.checkpoint.dir`` names. A temporary one only where that is unset and all runs on one
+    machine; elsewhere executors couldn't see it, so that is an error."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
-        root = spark.sparkContext.getCheckpointDir()
-    if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="shared-")
-        spark.sparkContext.setCheckpointDir(root)
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="shared-"))
         root = spark.sparkContext.getCheckpointDir()
     return root
 
 
+#: Paths written and not deleted yet, with the session that wrote them.
+_LIVE: dict[str, SparkSession] = {}
+
+
 def _delete(spark: SparkSession, path: str) -> None:
-    jvm = spark.sparkContext._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
-def _delete_quietly(spark: SparkSession, path: str) -> None:
-    """At interpreter exit the session may be gone already; then the folder's owner clears it."""
-    if spark.sparkContext._jsc is not None:
-        try:
-            _delete(spark, path)
-        except Exception:  # noqa: BLE001  the gateway is closing
-            pass
+@atexit.register
+def _delete_all() -> None:
+    for path, spark in _LIVE.items():
+        if spark.sparkContext._jsc is not None:
+            try:
+                _delete(spark, path)
+            except Exception:  # noqa: BLE001  the gateway is closing; the folder's owner clears it
+                pass
 
 
 class Written:
@@ -53,26 +57,60 @@ class Written:
         spark = df.sparkSession
         self.spark, self.path = spark, f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
         schema = df.schema
+        _LIVE[self.path] = spark
         df.write.option("compression", "zstd").parquet(self.path)
         self.df = spark.read.schema(schema).parquet(self.path)
-        atexit.register(_delete_quietly, spark, self.path)
 
     def drop(self) -> None:
-        _delete(self.spark, self.path)
+        if _LIVE.pop(self.path, None) is not None:
+            _delete(self.spark, self.path)
+
+
+class Scratch:
+    """Written tables that are deleted together as soon as nothing reads them any more."""
+
+    def __init__(self) -> None:
+        self.tables: list[Written] = []
+
+    def __call__(self, df: DataFrame, tag: str) -> DataFrame:
+        self.tables.append(Written(df, tag))
+        return self.tables[-1].df
+
+    def clear(self) -> None:
+        for t in self.tables:
+            t.drop()
+        self.tables = []
 
 
 def written(df: DataFrame, tag: str) -> DataFrame:
     return Written(df, tag).df
 
 
-def with_rid(docs: DataFrame, name: str = RID) -> DataFrame:
-    """Adds a row number that is the same in every job over the same files. A plan whose row order
-    could change between jobs (one with an exchange) is written first."""
-    plan = docs._jdf.queryExecution().sparkPlan().toString()
-    shuffles = docs._jdf.queryExecution().executedPlan().toString()
-    if "Exchange" in shuffles or "rand(" in plan or "MapInArrow" in plan or "MapInPandas" in plan:
+def repeatable(docs: DataFrame) -> DataFrame:
+    """docs, written first if rows or their order could change between jobs (random expressions, exchanges, Python)."""
+    plan = docs._jdf.queryExecution()
+    if not plan.optimizedPlan().deterministic() or any(x in plan.executedPlan().toString() for x in ("Exchange", "MapIn", "FlatMap", "Python")):
         docs = written(docs, "rows")
-    return docs.withColumn(name, F.monotonically_increasing_id())
+    return docs
+
+
+def with_rid(docs: DataFrame, name: str = RID) -> DataFrame:
+    """Adds a row number that is the same in every job over the same files."""
+    return repeatable(docs).withColumn(name, F.monotonically_increasing_id())
+
+
+DOC = "__doc"
+
+
+def wrapped(docs: DataFrame) -> DataFrame:
+    """(__rid, __doc): each row as a struct, so that no name of the input can meet a name of an operator."""
+    docs = repeatable(docs)
+    return docs.select(F.monotonically_increasing_id().alias(RID), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias(DOC))
+
+
+def unwrapped(docs: DataFrame, **new: Column) -> list[Column]:
+    """The input's columns out of their struct; new replaces columns of its names."""
+    return [new[c].alias(c) if c in new else F.col(f"{DOC}.`{c}`") for c in docs.columns]
 
 
 def text_or_empty(docs: DataFrame, name: str = "text") -> Column:

@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quadindex.llm.common import Written
+from quadindex.llm.common import Scratch, Written
 
 
 def _star(edges: DataFrame, large: bool) -> DataFrame:
@@ -29,10 +29,10 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return out.where("x <> m").select(F.greatest("x", "m").alias("a"), F.least("x", "m").alias("b")).distinct()
 
 
-def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
+def connected_components(edges: DataFrame, a: str = "a", b: str = "b", scratch: Scratch | None = None) -> DataFrame:
     """(node, component) of every node on an edge between two different nodes; component is the least node reachable.
 
-    Nulls and loops link nothing; repeated edges count once; no edges: no rows.
+    Nulls and loops link nothing; repeated edges count once; no edges: no rows. scratch owns what the result reads.
     """
     pairs = edges.select(F.col(a).alias("a"), F.col(b).alias("b")).where("a <> b")
     pairs = pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
@@ -48,5 +48,7 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFr
         now, before, seen = new, seen, mark(new.df)
         if before == seen:
             break
+    if scratch is not None:
+        scratch.tables.append(now)
     stars = now.df
     return stars.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(stars.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())

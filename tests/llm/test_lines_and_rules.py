@@ -45,7 +45,7 @@ def test_lines_keep_one_of_each_group(spark):
             (1, "\n".join(["short line", prose[6]]), 1, False),
             (2, "", 1, True),
             (4, "", 0, False),
-            (5, "\n\nshort line\n" + prose[7], 1, False),
+            (5, "\n\n" + prose[7], 2, False),
             (None, prose[8], 0, False),
             (6, prose[9], 0, False),
             (6, "", 1, True),
@@ -53,7 +53,9 @@ def test_lines_keep_one_of_each_group(spark):
     )
     assert all(got[k] >= n for k, n in want.items())
     assert got[3, None, 0, None] == 1 or got[3, None, 0, False] == 1
+    # a word more is one edit of 61: the near line goes, its row's first line stays
     assert edit(near.split(), prose[0].split()) <= 0.2 * len(near.split())
+    assert sum(r["doc_id"] == 6 and r["text"] == "" and r["n_dropped"] == 1 for r in rows) == 2
     assert all(r["n_chars"] == len(r["text"] or "") for r in rows)
     assert dedup_lines(docs.limit(0)).count() == 0
 
@@ -129,12 +131,14 @@ def test_all_pairs_of_the_wanted_similarity_are_linked(spark):
                 want.add((j, i))
     rows = spark.createDataFrame(list(enumerate(texts)), "__rid long, text string").coalesce(1)
 
-    def linked():
-        cls = m.written(m.signed(rows), "classes")
+    def linked(sketch):
+        cls = m.written(m.signed(rows, sketch), "classes")
         at = {r["h"]: r["first_rid"] for r in cls.collect()}
         return {tuple(sorted((at[r["a"]], at[r["b"]]))) for r in m.linked(rows, cls, 0.8).collect()}
 
-    assert len(want) > 100 and linked() == want
+    assert len(want) > 100 and linked(None) == want
+    found = linked(m.SKETCH)
+    assert found <= want and len(found) >= 0.98 * len(want)
 
 
 def test_white_space_makes_no_other_line(spark):
