@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from quadindex.llm.common import read_table, written
 from quadindex.llm.decontam import drop_leaks
-from quadindex.llm.line_dedup import dedup_lines
+from quadindex.llm.line_dedup import drop_repeated_lines
 from quadindex.llm.packing import pack
 from quadindex.llm.quality_knn import keep_good
 from quadindex.llm.simhash_dedup import drop_near_duplicates
@@ -22,7 +22,7 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeated lines go, and with them documents of which no word is left."""
-    return dedup_lines(docs).where(~F.coalesce("emptied", F.lit(False))).select(*docs.columns)
+    return drop_repeated_lines(docs)
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
