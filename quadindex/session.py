@@ -11,32 +11,55 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that ``spark.checkpoint.dir`` names; a temporary one only where that is unset (tests)."""
+    """The folder that ``spark.checkpoint.dir`` names. A temporary one only where that is unset and all runs on one
+    machine; elsewhere executors couldn't see it, so that is an error."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="shared-"))
         root = spark.sparkContext.getCheckpointDir()
     return root
 
 
+#: Paths written and not deleted yet, with the session that wrote them.
+_LIVE: dict[str, SparkSession] = {}
+
+
 def _delete(spark: SparkSession, path: str) -> None:
-    if spark.sparkContext._jsc is None:
-        return
-    try:
-        target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
-    except Exception:  # noqa: BLE001  at exit the gateway may be closing; the folder's owner clears it then
-        pass
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+
+
+@atexit.register
+def _delete_all() -> None:
+    for path, spark in _LIVE.items():
+        if spark.sparkContext._jsc is not None:
+            try:
+                _delete(spark, path)
+            except Exception:  # noqa: BLE001  the gateway is closing; the folder's owner clears it
+                pass
+
+
+class Written:
+    """A DataFrame written as Parquet to the shared folder and read again: the lineage is cut, lost executors do no harm."""
+
+    def __init__(self, df: DataFrame, tag: str):
+        self.spark = df.sparkSession
+        self.path = f"{shared_dir(self.spark)}/{tag}-{uuid.uuid4().hex}"
+        schema = df.schema
+        _LIVE[self.path] = self.spark
+        df.write.parquet(self.path)
+        self.df = self.spark.read.schema(schema).parquet(self.path)
+
+    def drop(self) -> None:
+        if _LIVE.pop(self.path, None) is not None:
+            _delete(self.spark, self.path)
 
 
 def written(df: DataFrame, tag: str) -> DataFrame:
-    """df, written as Parquet to the shared folder and read again: the lineage is cut and lost executors do no harm."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    schema = df.schema
-    df.write.parquet(path)
-    atexit.register(_delete, spark, path)
-    return spark.read.schema(schema).parquet(path)
+    """df, written and read again, until the interpreter ends."""
+    return Written(df, tag).df
 
 
 _KEPT: dict[tuple, DataFrame] = {}
