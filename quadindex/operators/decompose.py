@@ -4,24 +4,28 @@ Relations of a quadrant to its polygon: A outside, H in a hole, B inside, C a bo
 hole and nothing else touches it. C and E are split until ``max_depth``; A and H are dropped unless they are asked for.
 
 Kernels of the test give the same relations:
-* ``clip``: a quadrant keeps only the edges that touch it, so a test costs the local edges, not the polygon's. The inside
-  flags of a child's corner are its parent's, changed by the clipped edges between both corners.
-* ``join``: quadrants meet all edges of their polygon by an equi-join, then one aggregate.
-* ``array``: the edges are an array on the polygon's row, searched by higher-order functions (small polygons).
+* ``sweep``: no rounds. Each edge names the finest cells it touches; their ancestors are all undecided quadrants of all
+  levels at once. The children that nothing touches are leaves, and a running count of the edges that cross a row of cells
+  to their left tells inside from outside. Work follows the border's cells, not edges times quadrants.
+* ``clip``, level by level: a quadrant keeps only the edges that touch it, so a test costs the local edges, not the
+  polygon's. The inside flags of a child's corner are its parent's, changed by the clipped edges between both corners.
+* ``join``, level by level: quadrants meet all edges of their polygon by an equi-join, then one aggregate.
+* ``array``, level by level: the edges are an array on the polygon's row, searched by higher-order functions (small
+  polygons).
 """
 
 from __future__ import annotations
 
 import re
 from collections.abc import Callable
-from copy import copy
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from quadindex.functions import geometry as g
-from quadindex.functions.codes import ancestor, min_enclosing_quadrant, morton_decode, shift_left
-from quadindex.session import written
+from quadindex.functions.codes import ancestor, common_depth, min_enclosing_quadrant, morton_decode, morton_encode, shift_left
+from quadindex.operators.primitives import exclusive_scan
+from quadindex.session import Written, written
 from quadindex.sources.model import DEPTH
 
 QUAD = ["polygon_id", "z", "lev"]
@@ -119,19 +123,87 @@ def of(text: str) -> str:
     return re.sub(r"\b(is_hole|[xy][12]|h[xy][12])\b", r"e.\1", text)
 
 
+def _touched(edges: DataFrame, seeds: DataFrame, max_depth: int, h: int) -> DataFrame:
+    """(polygon_id, lev, z, ring_lev): every quadrant below the seeds that an edge touches, down to max_depth. ring_lev: the
+    deepest level at which all that touches it is holes that the quadrant there encloses (-1: none)."""
+    w = 1 << (h + 1 - max_depth)
+    rows = with_hole_bounds(edges).join(seeds.select("polygon_id", F.col("z").alias("sz"), F.col("lev").alias("slev")), "polygon_id")
+    hole_lev = common_depth(morton_encode(F.floor(F.col("hx1") / 2), F.floor(F.col("hy1") / 2)), morton_encode(F.floor(F.col("hx2") / 2), F.floor(F.col("hy2") / 2)), h)
+    rows = rows.withColumn("ring_lev", F.when(F.col("is_hole"), hole_lev).otherwise(-1))
+    # from the left end to the right one, column by column; both ends are odd, so only crossings meet borders of cells
+    for n, sql in (("ax", "least(x1, x2)"), ("bx", "greatest(x1, x2)"), ("ay", "if(x1 <= x2, y1, y2)"), ("by", "if(x1 <= x2, y2, y1)")):
+        rows = rows.withColumn(n, F.expr(sql))
+    rows = rows.select("polygon_id", "sz", "slev", "ring_lev", "ax", "bx", "ay", "by", F.explode(F.expr(f"sequence(ax div {w}, bx div {w})")).alias("cx"))
+    # heights times the edge's width at both ends of its part in the column
+    left, right = (f"(ay * greatest(bx - ax, 1) + ({x} - ax) * (by - ay))" for x in (f"greatest(ax, cx * {w})", f"least(bx, (cx + 1) * {w})"))
+    rows = rows.withColumn("low", F.expr(f"if(ax = bx, least(ay, by), least({left}, {right}))")).withColumn("high", F.expr(f"if(ax = bx, greatest(ay, by), greatest({left}, {right}))"))
+    unit = f"(greatest(bx - ax, 1) * {w})"
+    rows = rows.withColumn("cy", F.explode(F.expr(f"sequence((low - 1) div {unit}, high div {unit})")))
+    rows = rows.select("polygon_id", "sz", "slev", "ring_lev", morton_encode(F.col("cx"), F.col("cy")).alias("z"))
+    rows = rows.where(ancestor(F.col("z"), F.lit(max_depth) - F.col("slev")) == F.col("sz"))
+    rows = rows.withColumn("lev", F.explode(F.sequence("slev", F.lit(max_depth))))
+    rows = rows.withColumn("z", ancestor(F.col("z"), F.lit(max_depth) - F.col("lev")))
+    return rows.groupBy("polygon_id", "lev", "z").agg(F.min("ring_lev").alias("ring_lev"), F.first("slev").alias("slev"))
+
+
+def _crossings(edges: DataFrame, max_depth: int, h: int) -> DataFrame:
+    """(polygon_id, row, col, n_outer, n_hole): how many edges cross the lower border of a row of finest cells in the
+    column col."""
+    w = 1 << (h + 1 - max_depth)
+    for n, sql in (("ly", "least(y1, y2)"), ("hy", "greatest(y1, y2)"), ("lx", "if(y1 <= y2, x1, x2)"), ("hx", "if(y1 <= y2, x2, x1)")):
+        edges = edges.withColumn(n, F.expr(sql))
+    edges = edges.where(F.expr(f"ly div {w} < hy div {w}"))
+    rows = edges.select("polygon_id", "is_hole", "ly", "hy", "lx", "hx", F.explode(F.expr(f"sequence(ly div {w} + 1, hy div {w})")).alias("row"))
+    rows = rows.withColumn("col", F.expr(f"(lx * (hy - ly) + (row * {w} - ly) * (hx - lx)) div ((hy - ly) * {w})"))
+    return rows.groupBy("polygon_id", "row", "col").agg(F.expr("sum(if(is_hole, 0, 1))").alias("n_outer"), F.expr("sum(if(is_hole, 1, 0))").alias("n_hole"))
+
+
+def sweep(edges: DataFrame, seeds: DataFrame, max_depth: int, h: int = DEPTH, keep_outside: bool = False) -> DataFrame:
+    """The cover of polygons whose enclosing quadrants are seeds (one each, above max_depth), all levels at once."""
+    touched = Written(_touched(edges, seeds, max_depth, h), "touched")
+    final = touched.df.where(F.col("lev") == max_depth).select(*QUAD, F.expr("if(lev > ring_lev, 'C', 'E')").alias("rel"))
+    met = touched.df.where("lev > slev").groupBy("polygon_id", (F.col("lev") - 1).alias("plev"), ancestor(F.col("z"), F.lit(1)).alias("pz"))
+    met = met.agg(F.bit_or(F.expr("shiftleft(1, cast(z & 3 as int))")).alias("met"))
+    leaves = met.select("polygon_id", F.col("plev").alias("lev"), "pz", "met", F.explode(F.array(*map(F.lit, range(4)))).alias("c")).where("shiftright(met, c) & 1 = 0")
+    leaves = leaves.select("polygon_id", F.expr("pz * 4 + c").alias("z"), (F.col("lev") + 1).alias("lev"))
+    x, y = morton_decode(F.col("z"))
+    up = F.lit(max_depth) - F.col("lev")
+    leaves = leaves.select("polygon_id", shift_left(y, up).alias("row"), shift_left(x, up).alias("col"), F.lit(0).cast("long").alias("n_outer"), F.lit(0).cast("long").alias("n_hole"), "z", "lev")
+    events = _crossings(edges, max_depth, h).select("*", F.lit(None).cast("long").alias("z"), F.lit(None).cast("int").alias("lev"))
+    line = Window.partitionBy("polygon_id", "row").orderBy("col").rangeBetween(Window.unboundedPreceding, -1)
+    placed = events.unionByName(leaves)
+    for k in ("outer", "hole"):
+        placed = placed.withColumn(f"{k}_in", F.coalesce(F.sum(f"n_{k}").over(line), F.lit(0)) % 2)
+    placed = placed.where("z is not null").select(*QUAD, F.expr("case when outer_in = 0 then 'A' when hole_in = 1 then 'H' else 'B' end").alias("rel"))
+    cover = written(final.unionByName(placed if keep_outside else placed.where("rel = 'B'")), "cover")
+    touched.drop()
+    return cover
+
+
 class _Clipped:
     """State of the clip kernel: live quadrants with corner flags, and (quadrant, touching edge) pairs. Corners travel
     along as columns, so a child's is two additions."""
 
-    def __init__(self, edges: DataFrame, seeds: DataFrame, h: int):
-        self.h = h
-        # nothing of a polygon lies at its seed's lower-left corner: borders of quadrants are even, vertices odd
-        self.live = seeds.select(*QUAD, F.lit(0).alias("outer_in"), F.lit(0).alias("hole_in"))
-        self.pairs = with_hole_bounds(edges).join(with_box(seeds.select(*QUAD), h).drop("ow"), "polygon_id")
-        self.measure()
-
-    def step(self, levels: int, max_depth: int) -> DataFrame:
-        """One round, nothing run yet. Gives all tested children with rel; live quadrants and pairs move on."""
+    def __init__(self, h: int, live: DataFrame, pairs: DataFrame, n: int):
+        self.h, self.live, self.pairs, self.n = h, live, pairs, n
+
+    @classmethod
+    def start(cls, edges: DataFrame, seeds: DataFrame, h: int, enclosing: bool) -> _Clipped:
+        """enclosing: seeds are their polygons' enclosing quadrants. Nothing of a polygon lies at such a corner: borders of
+        quadrants are even, vertices odd. The corners of other seeds are tested against their whole polygon."""
+        pairs = with_hole_bounds(edges).join(with_box(seeds.select(*QUAD), h), "polygon_id")
+        if enclosing:
+            live = seeds.select(*QUAD, F.lit(0).alias("outer_in"), F.lit(0).alias("hole_in"))
+        else:
+            ray = g.crosses_ray("ox", "oy")
+            odd = [F.expr(f"cast(sum(if({c} and {ray}, 1, 0)) % 2 as int)").alias(n) for n, c in (("outer_in", "not is_hole"), ("hole_in", "is_hole"))]
+            live = written(pairs.groupBy(*QUAD).agg(*odd), "live")
+            pairs = pairs.where(_TOUCH)
+        return cls(h, live, written(pairs.drop("ow"), "pairs"), live.count())
+
+    def step(self, levels: int, max_depth: int) -> tuple[DataFrame, _Clipped]:
+        """One round: all tested children with rel, and the state that goes on. What the edges do to the children is
+        worked out and written once."""
         down = f"least({levels}, {max_depth} - lev)"
         rows = self.pairs.withColumn("c", F.explode(F.expr(f"sequence(0L, shiftleft(1L, 2 * {down}) - 1L)")))
         rows = rows.withColumnsRenamed({"z": "pz", "lev": "plev", "ox": "px", "oy": "py"}).withColumn("lev", F.expr(f"plev + {down.replace('lev', 'plev')}"))
@@ -139,118 +211,99 @@ class _Clipped:
         bit_y = " + ".join(f"shiftleft(shiftright(c, {2 * b + 1}) & 1L, {b})" for b in range(levels))
         rows = rows.withColumn("ow", F.expr(f"shiftleft(1L, {self.h + 1} - lev)")).withColumn("z", F.expr("shiftleft(pz, 2 * (lev - plev)) + c"))
         rows = rows.withColumn("ox", F.expr(f"px + ({bit_x}) * ow")).withColumn("oy", F.expr(f"py + ({bit_y}) * ow"))
-        change = g.corner_change("px", "py", "(ox - px)", "(oy - py)")
-        touch = rows.withColumn("touch", F.expr(_TOUCH)).withColumn("in_hole", F.expr(f"coalesce({_HOLE_INSIDE}, false)"))
-        grouped = touch.withColumn("change", F.expr(change)).groupBy(*QUAD, "pz", "plev").agg(
+        rows = rows.withColumn("touch", F.expr(_TOUCH)).withColumn("in_hole", F.expr(f"coalesce({_HOLE_INSIDE}, false)")).withColumn("change", F.expr(g.corner_change("px", "py", "(ox - px)", "(oy - py)")))
+        done = written(rows.where("touch or change = 1").select(*self.pairs.columns, "touch", "in_hole", "change"), "touched")
+        what = done.groupBy(*QUAD).agg(
             F.bool_or(F.expr("touch and not in_hole")).alias("border"),
             F.bool_or(F.expr("touch and in_hole")).alias("ring"),
             F.expr("cast(sum(if(is_hole, 0, change)) % 2 as int)").alias("d_outer"),
             F.expr("cast(sum(if(is_hole, change, 0)) % 2 as int)").alias("d_hole"),
         )
-        flags = self.live.select("polygon_id", F.col("z").alias("pz"), F.col("lev").alias("plev"), "outer_in", "hole_in")
-        tested = grouped.join(flags, ["polygon_id", "pz", "plev"]).select(*QUAD, "border", "ring", F.expr("outer_in ^ d_outer").alias("outer_in"), F.expr("hole_in ^ d_hole").alias("hole_in"))
-        tested = tested.select(*QUAD, "outer_in", "hole_in", F.expr(_REL).alias("rel"))
-        self.live = tested.where("rel in ('C', 'E')").where(F.col("lev") < max_depth).drop("rel")
-        self.pairs = touch.where((F.col("lev") < max_depth) & F.col("touch")).select(*self.pairs.columns)
-        return tested
-
-    def run(self, rounds: int, levels: int, max_depth: int) -> DataFrame:
-        """So many rounds in one job; what they tested and what goes on is written. Gives the tested quadrants, with the
-        round's number."""
-        steps = [self.step(levels, max_depth).withColumn("round", F.lit(k)) for k in range(rounds)]
-        tested = steps[0]
-        for t in steps[1:]:
-            tested = tested.unionByName(t)
-        tested = written(tested, "rounds")
-        self.live = tested.where((F.col("round") == rounds - 1) & F.col("rel").isin("C", "E") & (F.col("lev") < max_depth)).drop("rel", "round")
-        self.measure()
-        if self.n:
-            self.pairs = written(self.pairs, "pairs")
-        return tested
-
-    def measure(self) -> None:
-        self.n, self.lowest = self.live.agg(F.count(F.lit(1)), F.min("lev")).first()
-
-    def parts(self, k: int) -> list[_Clipped]:
-        """k states, each with about a k-th of the live quadrants."""
-        out = []
-        for i in range(k):
-            part = copy(self)
-            mine = F.pmod(F.xxhash64(*QUAD), F.lit(k)) == i
-            part.live, part.pairs = self.live.where(mine), self.pairs.where(mine)
-            part.measure()
-            out.append(part)
-        return out
-
-
-def _chunks(df: DataFrame, n: int, cap: int | None) -> list[DataFrame]:
-    """Parts of about cap rows, dealt by the quadrant's hash."""
-    if not cap or n <= cap:
-        return [df]
-    k = -(-n // cap)
-    return [df.where(F.pmod(F.xxhash64(*QUAD), F.lit(k)) == i) for i in range(k)]
+        kids = split(self.live, levels, max_depth).join(what, QUAD, "left")
+        flags = [F.expr(f"{k}_in ^ coalesce(d_{k}, 0)").alias(f"{k}_in") for k in ("outer", "hole")]
+        kids = kids.select(*QUAD, F.expr("coalesce(border, false)").alias("border"), F.expr("coalesce(ring, false)").alias("ring"), *flags)
+        tested = written(kids.select(*QUAD, "outer_in", "hole_in", F.expr(_REL).alias("rel")), "rounds")
+        live = tested.where(F.col("rel").isin("C", "E") & (F.col("lev") < max_depth)).drop("rel")
+        pairs = done.where((F.col("lev") < max_depth) & F.col("touch")).select(*self.pairs.columns)
+        return tested, _Clipped(self.h, live, pairs, live.count())
+
+    def parts(self, cap: int) -> list[_Clipped]:
+        """States of cap live quadrants each, the last one of what is left."""
+        dealt = written(_numbered(self.live, self.n, cap), "dealt")
+        pairs = written(self.pairs.join(dealt.select(*QUAD, "part"), QUAD), "pairs")
+        return [_Clipped(self.h, dealt.where(F.col("part") == i).drop("part"), pairs.where(F.col("part") == i).drop("part"), min(cap, self.n - i * cap)) for i in range(-(-self.n // cap))]
+
+
+def _numbered(live: DataFrame, n: int, cap: int) -> DataFrame:
+    """live with part: its running number, in buckets of the quadrant's hash, divided by cap."""
+    buckets = F.pmod(F.xxhash64(*QUAD), F.lit(max(1, min(4096, n // max(1, cap)))))
+    return exclusive_scan(live, F.lit(1), "__no", QUAD, [buckets]).withColumn("part", F.expr(f"cast(__no div {cap} as int)")).drop("__no")
 
 
 def decompose(
     edges: DataFrame,
     max_depth: int = 12,
-    kernel: str = "clip",
+    kernel: str | None = None,
     split_levels: int = 1,
     frontier_cap: int | None = None,
     keep_outside: bool = False,
     seeds: DataFrame | None = None,
     h: int = DEPTH,
     observe: Counter | None = None,
-    rounds_per_job: int = 1,
 ) -> DataFrame:
     """Cover (polygon_id, z, lev, rel) of every polygon in edges.
 
-    split_levels: how many levels one round goes down (fan-out 4, 16, 64). frontier_cap: at most about so many live
-    quadrants a round; what is above waits. seeds: quadrants to start from instead of the enclosing ones (they are split
-    untested). observe(round, tested) sees each round's tested quadrants. rounds_per_job: how many rounds of the clip kernel
-    run before results are written; later rounds of a job derive their edges anew from the job's first ones.
+    kernel: ``sweep`` unless an option below, which only rounds can follow, is used; then ``clip``. split_levels: how many
+    levels one round goes down (fan-out 4, 16, 64). frontier_cap: at most so many live quadrants a round; what is above
+    waits. seeds: quadrants to start from instead of the enclosing ones (they are split untested). observe(round, tested)
+    sees each round's tested quadrants.
     """
     edges = valid_edges(edges)
-    fresh = seeds is None
-    seeds = written(seed_quadrants(edges, max_depth, h) if fresh else seeds.select(*QUAD), "seeds")
+    rounds = split_levels > 1 or frontier_cap is not None or seeds is not None or observe is not None
+    kernel = kernel or ("clip" if rounds else "sweep")
+    if kernel not in ("sweep", "clip", "join", "array") or kernel == "sweep" and rounds:
+        raise ValueError(f"kernel {kernel} can't do this")
+    if frontier_cap is not None and frontier_cap < 1:
+        raise ValueError("frontier_cap is at least 1")
+    enclosing = seeds is None
+    seeds = written(seed_quadrants(edges, max_depth, h) if enclosing else seeds.select(*QUAD), "seeds")
     done = [seeds.where(F.col("lev") >= max_depth).withColumn("rel", F.lit("C"))]
     live = seeds.where(F.col("lev") < max_depth)
     wanted = F.col("rel").isin("A", "H", "B") if keep_outside else F.col("rel") == "B"
     final = F.col("rel").isin("C", "E") & (F.col("lev") >= max_depth)
     number = 0
 
-    def finished(tested: DataFrame, rounds: int = 1) -> None:
+    def finished(tested: DataFrame) -> None:
         nonlocal number
-        for k in range(rounds):
-            number += 1
-            if observe:
-                observe(number, tested.where(F.col("round") == k).drop("round"))
+        number += 1
+        if observe:
+            observe(number, tested)
         done.append(tested.where(wanted | final).select(*QUAD, "rel"))
 
-    if kernel == "clip" and fresh:
-        states = [_Clipped(edges, live, h)]
+    if kernel == "sweep":
+        done.append(sweep(edges, live, max_depth, h, keep_outside))
+    elif kernel == "clip":
+        states = [_Clipped.start(edges, live, h, enclosing)]
         while states:
             state = states.pop()
             if frontier_cap and state.n > frontier_cap:
-                state, *later = state.parts(-(-state.n // frontier_cap))
-                states += later
-            if state.n:
-                rounds = 1 if frontier_cap else min(rounds_per_job, -(-(max_depth - state.lowest) // split_levels))
-                finished(state.run(rounds, split_levels, max_depth), rounds)
+                states += state.parts(frontier_cap)
+            elif state.n:
+                tested, state = state.step(split_levels, max_depth)
+                finished(tested)
                 states.append(state)
     else:
         waiting = [(live, live.count())]
-        test = "join" if kernel == "clip" else kernel
         while waiting:
             part, n = waiting.pop()
-            if not n:
-                continue
-            now, *later = _chunks(part, n, frontier_cap)
-            waiting += [(c, c.count()) for c in later]
-            tested = written(classify(split(now, split_levels, max_depth), edges, test, h).withColumn("round", F.lit(0)), "round")
-            finished(tested)
-            more = tested.where(F.col("rel").isin("C", "E") & (F.col("lev") < max_depth)).select(*QUAD)
-            waiting.append((more, more.count()))
+            if frontier_cap and n > frontier_cap:
+                dealt = written(_numbered(part, n, frontier_cap), "dealt")
+                waiting += [(dealt.where(F.col("part") == i).drop("part"), min(frontier_cap, n - i * frontier_cap)) for i in range(-(-n // frontier_cap))]
+            elif n:
+                tested = written(classify(split(part, split_levels, max_depth), edges, kernel, h), "round")
+                finished(tested)
+                more = tested.where(F.col("rel").isin("C", "E") & (F.col("lev") < max_depth)).select(*QUAD)
+                waiting.append((more, more.count()))
     out = done[0]
     for d in done[1:]:
         out = out.unionByName(d)
@@ -260,7 +313,7 @@ def decompose(
 def resume(cover: DataFrame, edges: DataFrame, old_depth: int, max_depth: int, **options) -> DataFrame:
     """Continues a cover that stopped at old_depth down to max_depth."""
     open_ = F.col("rel").isin("C", "E") & (F.col("lev") == old_depth)
-    return cover.where(~open_).unionByName(decompose(edges, max_depth, kernel="join", seeds=cover.where(open_), **options))
+    return cover.where(~open_).unionByName(decompose(edges, max_depth, seeds=cover.where(open_), **options))
 
 
 def decompose_recursive(edges: DataFrame, max_depth: int, h: int = DEPTH) -> DataFrame:

@@ -93,7 +93,7 @@ def test_kernels_and_serial_agree_on_wild_polygons(spark, seed):
     want = set()
     for s in dec.seed_quadrants(df, 5).collect():
         want |= {(s["polygon_id"], *q) for q in baselines.serial_cover(own[s["polygon_id"]], s["z"], s["lev"], 5)[0]}
-    for kernel in ("clip", "join", "array"):
+    for kernel in ("sweep", "clip", "join", "array"):
         assert {tuple(r) for r in dec.decompose(df, 5, kernel=kernel).select("polygon_id", "z", "lev", "rel").collect()} == want
 
 
@@ -112,4 +112,33 @@ def test_edges_of_the_domain(spark):
         if depth == 0:
             assert got[1] == {(0, 0, "C")}
     assert dec.decompose(df.limit(0), 5).count() == 0
-    assert {tuple(r) for r in dec.decompose(df, 6, frontier_cap=1).collect()} == {tuple(r) for r in dec.decompose(df, 6).collect()}
+    assert rows_of(dec.decompose(df, 6, frontier_cap=50)) == rows_of(dec.decompose(df, 6)) == rows_of(dec.decompose(df, 6, kernel="clip"))
+
+
+def rows_of(df):
+    return {tuple(r) for r in df.select("polygon_id", "z", "lev", "rel").collect()}
+
+
+@pytest.mark.parametrize("cap", [1, 6, 7, 800])
+def test_any_cap_ends_after_few_rounds(spark, cap):
+    """Twelve squares; with a cap of c, n live quadrants take n / c rounds, and one more for each frontier's rest."""
+    depth = 2 if cap == 1 else 4
+    df = spark.createDataFrame([r for p in range(12) for r in square(p, 0, 3000 * p + 9, 30000 + 99 * p, 20000)], SCHEMA)
+    plain, capped = [], []
+    want = rows_of(dec.decompose(df, depth, observe=lambda k, t: plain.append(t.count())))
+    got = rows_of(dec.decompose(df, depth, frontier_cap=cap, observe=lambda k, t: capped.append(t.count())))
+    assert got == want and sum(capped) == sum(plain)
+    assert all(n <= 4 * cap for n in capped) and len(capped) <= 2 * sum(plain) // (4 * cap) + depth + 2
+
+
+def test_outside_leaves_and_resumption_of_all_kernels(spark):
+    rows = square(1, 0, 5000, 7000, 30000) + square(1, 1, 9000, 9000, 3000, hole=True) + square(1, 2, 20000, 20000, 100, hole=True) + random_polygons(8, 1)[:0]
+    df = spark.createDataFrame(rows, SCHEMA)
+    want = rows_of(dec.decompose(df, 6, kernel="join", keep_outside=True))
+    assert want == rows_of(dec.decompose(df, 6, kernel="sweep", keep_outside=True)) == rows_of(dec.decompose(df, 6, kernel="clip", keep_outside=True))
+    assert {r[3] for r in want} == set("AHBC") or {r[3] for r in want} == set("AHBCE")
+    for kernel in ("clip", "join"):
+        assert rows_of(dec.resume(dec.decompose(df, 4), df, 4, 6, kernel=kernel)) == rows_of(dec.decompose(df, 6))
+    for wrong in ({"kernel": "sweep", "frontier_cap": 3}, {"kernel": "magic"}, {"frontier_cap": 0}):
+        with pytest.raises(ValueError):
+            dec.decompose(df, 4, **wrong)
