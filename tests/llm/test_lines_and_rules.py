@@ -106,7 +106,7 @@ def test_hot_variants_of_one_line(spark, monkeypatch):
     assert kept() == plain and len(plain) < 40
 
 
-def test_all_pairs_of_the_wanted_similarity_are_linked(spark):
+def test_all_pairs_of_the_wanted_similarity_are_linked(spark, monkeypatch):
     import quadindex.llm.line_dedup as m
 
     rng = random.Random(12)
@@ -132,13 +132,33 @@ def test_all_pairs_of_the_wanted_similarity_are_linked(spark):
     rows = spark.createDataFrame(list(enumerate(texts)), "__rid long, text string").coalesce(1)
 
     def linked(sketch):
-        cls = m.written(m.signed(rows, sketch), "classes")
-        at = {r["h"]: r["first_rid"] for r in cls.collect()}
-        return {tuple(sorted((at[r["a"]], at[r["b"]]))) for r in m.linked(rows, cls, 0.8).collect()}
+        table = m.written(m.signed(rows, sketch), "signed")
+        at = {r["h"]: r["__rid"] for r in table.collect()}
+        return {tuple(sorted((at[r["a"]], at[r["b"]]))) for r in m.linked(rows, table, 0.8).collect()}
 
+    monkeypatch.setattr(m, "SMALL", 1000)
     assert len(want) > 100 and linked(None) == want
     found = linked(m.SKETCH)
     assert found <= want and len(found) >= 0.98 * len(want)
+    # crowds emit fewer pairs, which connect the same lines
+    monkeypatch.setattr(m, "SMALL", 2)
+    assert linked(None) <= want and groups(linked(None)) == groups(want)
+
+
+def groups(pairs):
+    up = {}
+
+    def top(x):
+        while up.setdefault(x, x) != x:
+            x = up[x]
+        return x
+
+    for a, b in pairs:
+        up[top(a)] = top(b)
+    out = {}
+    for x in list(up):
+        out.setdefault(top(x), set()).add(x)
+    return {frozenset(g) for g in out.values()}
 
 
 def test_white_space_makes_no_other_line(spark):
@@ -146,7 +166,8 @@ def test_white_space_makes_no_other_line(spark):
 
     texts = ["one two three four five", "one two three four five\r", "\tone  two\tthree four five ", "One two\x0bthree \x0c four five"]
     rows = spark.createDataFrame(list(enumerate(texts)), "__rid long, text string").coalesce(1)
-    assert [(r["first_rid"], r["n"], r["size"]) for r in m.signed(rows).collect()] == [(0, 4, 5)]
+    signed = m.signed(rows).collect()
+    assert len({r["h"] for r in signed}) == 1 and [(r["__rid"], r["size"]) for r in signed] == [(i, 5) for i in range(4)]
 
 
 def test_base_measures_and_verdict(spark):
