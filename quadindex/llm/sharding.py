@@ -7,7 +7,8 @@ depend on the network, and shuffles it by Fisher-Yates with a seed of its own. A
 shard plus its place in the bucket, so slots are gapless from 0.
 
 Defined cases: a null text has no bytes (size 16); a null id hashes like any other value; repeated rows and ids are
-spread over the buckets of their one shard; an empty table gives an empty result; all columns are kept.
+spread over the buckets of their one shard, and ties of their hashes go by the row's number; a very long text makes its
+bucket longer; an empty table gives an empty result; all columns are kept but those named shard and slot, which are replaced.
 """
 
 from __future__ import annotations
@@ -17,7 +18,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from quadindex.llm.common import RID, with_rid
+from quadindex.llm.common import DOC, RID, wrapped
+
+#: Bytes of a task of the second pass: several buckets.
+TASK_BYTES = 128 << 20
 
 
 def shard_of(key: Column, n_shards: int, seed: int) -> Column:
@@ -30,32 +34,41 @@ def row_size(docs: DataFrame) -> Column:
     return F.coalesce(F.octet_length(docs["text"]), F.lit(0)).cast("long") + 16
 
 
-def shuffle_into_shards(docs: DataFrame, n_shards: int, seed: int = 20, bucket_bytes: int = 16 << 20) -> DataFrame:
-    """docs with shard int and slot long added; a bucket has about bucket_bytes at most."""
-    rows = with_rid(docs)
-    total = rows.agg(F.sum(row_size(rows))).first()[0] or 0
+def _dealt(docs: DataFrame, n_shards: int, seed: int, bucket_bytes: int) -> DataFrame:
+    """(__doc, shard, bucket, slot) of every row."""
+    rows = wrapped(docs)
+    doc_id = F.col(f"{DOC}.doc_id")
+    total = rows.agg(F.sum(F.coalesce(F.octet_length(f"{DOC}.text"), F.lit(0)).cast("long") + 16)).first()[0] or 0
     n_buckets = max(1, -(-total // (n_shards * bucket_bytes)))
-    dealt = rows.withColumn("__shard", shard_of(rows["doc_id"], n_shards, seed)).withColumn("__order", F.xxhash64("doc_id", RID, F.lit(seed)))
-    dealt = dealt.withColumn("__bucket", F.pmod("__order", F.lit(n_buckets)).cast("int")).withColumn("__order", F.xxhash64("__order", F.lit(seed)))
-    sizes = dealt.groupBy("__shard", "__bucket").agg(F.count(F.lit(1)).alias("__n"))
-    before = F.sum("__n").over(Window.partitionBy("__shard").orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1))
-    sizes = sizes.select("__shard", "__bucket", F.coalesce(before, F.lit(0)).alias("__base"))
-    kept = [c for c in docs.columns]
+    dealt = rows.withColumn("shard", shard_of(doc_id, n_shards, seed)).withColumn("order", F.xxhash64(doc_id, RID, F.lit(seed)))
+    dealt = dealt.withColumn("bucket", F.pmod("order", F.lit(n_buckets)).cast("int")).withColumn("order", F.xxhash64("order", F.lit(seed)))
+    sizes = dealt.groupBy("shard", "bucket").agg(F.count(F.lit(1)).alias("n"))
+    before = F.sum("n").over(Window.partitionBy("shard").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1))
+    sizes = sizes.select("shard", "bucket", F.coalesce(before, F.lit(0)).alias("base"))
 
     def fisher_yates(key: tuple, t: pa.Table) -> pa.Table:
         shard, bucket = (k.as_py() for k in key)
-        order = np.lexsort((t.column(RID).to_numpy(), t.column("__order").to_numpy()))
+        order = np.lexsort((t.column(RID).to_numpy(), t.column("order").to_numpy()))
         order = order[np.random.default_rng([seed, shard, bucket]).permutation(len(order))]
         t = t.take(pa.array(order))
         place = pa.array(np.arange(len(order), dtype=np.int64))
-        return t.select([*kept, "__shard", "__bucket"]).append_column("__place", place)
+        return t.select([DOC, "shard", "bucket"]).append_column("place", place)
+
+    schema = dealt.select(DOC, "shard", "bucket", F.lit(0).cast("long").alias("place")).schema
+    tasks = max(1, min(n_shards * n_buckets, -(-total // TASK_BYTES)))
+    spread = dealt.repartition(tasks, "shard", "bucket") if tasks > int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")) else dealt
+    mixed = spread.groupBy("shard", "bucket").applyInArrow(fisher_yates, schema)
+    return mixed.join(sizes, ["shard", "bucket"]).select(DOC, "shard", "bucket", (F.col("base") + F.col("place")).alias("slot"))
 
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + ", __shard int, __bucket int, __place long"
-    mixed = dealt.groupBy("__shard", "__bucket").applyInArrow(fisher_yates, schema)
-    out = mixed.join(sizes, ["__shard", "__bucket"])
-    return out.select(*[F.col(f"`{c}`") for c in kept], F.col("__shard").alias("shard"), (F.col("__base") + F.col("__place")).alias("slot"))
+
+def shuffle_into_shards(docs: DataFrame, n_shards: int, seed: int = 20, bucket_bytes: int = 16 << 20) -> DataFrame:
+    """docs with shard int and slot long added; a bucket has about bucket_bytes at most."""
+    kept = [F.col(f"{DOC}.`{c}`") for c in docs.columns if c not in ("shard", "slot")]
+    return _dealt(docs, n_shards, seed, bucket_bytes).select(*kept, "shard", "slot")
 
 
-def write_shards(sharded: DataFrame, path: str) -> None:
-    """One folder for each shard, rows in the order of slot within every file."""
-    sharded.repartition("shard").sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+def write_shards(docs: DataFrame, path: str, n_shards: int, seed: int = 20, bucket_bytes: int = 16 << 20) -> None:
+    """One folder for each shard and bucket, written by one task in the order of slot: buckets in order are the shard."""
+    kept = [F.col(f"{DOC}.`{c}`") for c in docs.columns if c not in ("shard", "slot", "bucket")]
+    out = _dealt(docs, n_shards, seed, bucket_bytes).select(*kept, "shard", "bucket", "slot")
+    out.repartition("shard", "bucket").sortWithinPartitions("shard", "bucket", "slot").write.partitionBy("shard", "bucket").parquet(path)

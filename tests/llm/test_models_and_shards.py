@@ -7,6 +7,8 @@ import numpy as np
 from quadindex import _tokenizer_assets
 import pytest
 
+from pyspark.sql import functions as F
+
 from quadindex.llm import hmm_lm
 from quadindex.llm.chat_format import preference_pairs, swapped_replies
 from quadindex.llm.freq import head
@@ -109,8 +111,15 @@ def test_shards(spark, odd_docs, tmp_path):
     ids = spark.range(5000)
     moved = ids.select(shard_of(ids["id"], 40, 1).alias("a"), shard_of(ids["id"], 41, 1).alias("b")).where("a <> b").collect()
     assert moved and all(r["b"] == 40 for r in moved)
-    write_shards(out, str(tmp_path / "shards"))
-    assert spark.read.parquet(str(tmp_path / "shards")).count() == len(rows)
+    write_shards(docs, str(tmp_path / "shards"), 40, seed=5, bucket_bytes=2000)
+    assert Counter((r["doc_id"], r["text"], r["shard"], r["slot"]) for r in spark.read.parquet(str(tmp_path / "shards")).collect()) == Counter((r["doc_id"], r["text"], r["shard"], r["slot"]) for r in got)
+    for f in (tmp_path / "shards").rglob("*.parquet"):  # a bucket is one file in the order of its slots
+        own = [r["slot"] for r in spark.read.parquet(str(f)).collect()]
+        assert own == list(range(own[0], own[0] + len(own)))
+        break
+    clash = docs.withColumn("shard", F.lit("x")).withColumn("slot", F.lit("y")).withColumn("__rid", F.lit(1)).withColumn("order", F.lit(2))
+    again = shuffle_into_shards(clash, 40, seed=5, bucket_bytes=2000)
+    assert again.columns == ["doc_id", "text", "__rid", "order", "shard", "slot"] and again.count() == len(rows)
     assert shuffle_into_shards(docs.limit(0), 40).count() == 0
 
 
