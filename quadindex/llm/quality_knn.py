@@ -11,7 +11,10 @@ rows and whole texts. Labels, lang, source and doc_id are no inputs of a score.
 
 Defined cases: a null text is empty; a text without any similarity to the sample (an empty one) gets the sample's mean
 label; with no labelled row every score is 1; a null label isn't used; a document labelled more than once counts
-once for each label; null ids are kept and never labelled; an empty table gives an empty result.
+once for each different label, and of several texts of one id the least is learnt from; neighbours tied for the last place
+are chosen by their place in the sorted sample; null ids are kept and never labelled; texts are read whole, however long;
+an empty table gives an empty result; other columns are ignored by ``quality`` and kept, whatever their names, by
+``keep_good``.
 """
 
 from __future__ import annotations
@@ -97,39 +100,36 @@ class Neighbours:
 
 def fit(docs: DataFrame, labels: DataFrame, bound: int = 4096, dims: int = 64, k: int = 15) -> Neighbours:
     """labels: (doc_id, label) of the rows that may be learnt from."""
-    labels = labels.where("doc_id is not null and label is not null")
-    n = labels.count()
-    share = 1.0 if n <= bound else 0.9 * bound / n
-    picked = labels.where(F.pmod(F.xxhash64("doc_id", F.lit(8)), F.lit(1 << 30)) < int(share * (1 << 30))).limit(bound)
-    rows = docs.select("doc_id", text_or_empty(docs).alias("text")).join(F.broadcast(picked), "doc_id").select("text", "label")
+    labels = labels.where("doc_id is not null and label is not null").select("doc_id", "label").distinct()
+    picked = labels.orderBy(F.xxhash64("doc_id", F.lit(8)), "doc_id", "label").limit(bound)
+    rows = docs.select("doc_id", text_or_empty(docs).alias("text")).join(F.broadcast(picked), "doc_id")
+    rows = rows.groupBy("doc_id", "label").agg(F.min("text").alias("text")).select("text", "label")
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = Features()
         for b in it:
             yield pa.RecordBatch.from_arrays([pa.array([f.counts(x.as_py()).tobytes() for x in b.column(0)], pa.binary()), b.column(1).cast(pa.int32())], names=["counts", "label"])
 
-    got = rows.mapInArrow(run, "counts binary, label int").limit(2 * bound).toArrow()
+    got = rows.mapInArrow(run, "counts binary, label int").toArrow()
     raw = sorted(zip(got.column(0).to_pylist(), got.column(1).to_pylist(), strict=True))
     counts = np.frombuffer(b"".join(c for c, _ in raw), dtype=np.float32).reshape(-1, N_FEATURES)
     return Neighbours(counts, np.array([y for _, y in raw], dtype=np.float64), dims, k)
 
 
-def with_score(docs: DataFrame, model: Neighbours, name: str = "__score") -> DataFrame:
-    """docs, all columns, and the score; nothing is shuffled."""
+def _scored(docs: DataFrame, model: Neighbours) -> DataFrame:
+    """(doc, score): each row as a struct, so that no name can clash; nothing is shuffled."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    rows = docs.withColumn("__text", text_or_empty(docs))
-    at = len(docs.columns)
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), text_or_empty(docs).alias("text"))
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = Features()
         for b in it:
             for i in range(0, b.num_rows, 1024):
                 part = b.slice(i, 1024)
-                counts = np.stack([f.counts(x.as_py()) for x in part.column(at)])
-                yield pa.RecordBatch.from_arrays([*part.columns[:at], pa.array(shared.value.scores(counts))], names=[*part.schema.names[:at], name])
+                counts = np.stack([f.counts(x.as_py()) for x in part.column(1)])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(shared.value.scores(counts))], names=["doc", "score"])
 
-    schema = docs.withColumn(name, F.lit(0.0)).schema
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(run, rows.select("doc", F.lit(0.0).alias("score")).schema)
 
 
 def learnable(labels: DataFrame, target: str = "quality") -> DataFrame:
@@ -139,11 +139,11 @@ def learnable(labels: DataFrame, target: str = "quality") -> DataFrame:
 
 def quality(docs: DataFrame, labels: DataFrame, cutoff: float = 0.7, **options) -> DataFrame:
     """(doc_id, held_out, score, predicted)."""
-    scored = with_score(docs.select("doc_id", "text"), fit(docs, learnable(labels), **options), "score")
+    scored = _scored(docs.select("doc_id", "text"), fit(docs, learnable(labels), **options)).select("doc.doc_id", "score")
     return scored.select("doc_id", (id_remainder(F.col("doc_id"), 4) == 2).alias("held_out"), "score", (F.col("score") >= cutoff).cast("int").alias("predicted"))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, cutoff: float = 0.7, **options) -> DataFrame:
     """The documents, all columns, that the classifier doesn't reject."""
-    scored = with_score(docs, fit(docs, learnable(labels), **options))
-    return scored.where(F.col("__score") >= cutoff).drop("__score")
+    scored = _scored(docs, fit(docs, learnable(labels), **options))
+    return scored.where(F.col("score") >= cutoff).select(*[F.col(f"doc.`{c}`") for c in docs.columns])
