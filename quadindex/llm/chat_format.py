@@ -4,9 +4,12 @@ Two conversations, chosen and rejected, share their longest common prefix of tur
 rendered once as the prompt; what follows on either side is rendered as a completion with its loss mask: spans of
 characters [begin, end) of the completion that are an assistant's text and end mark. Everything else is masked.
 
+A text or role can't forge a turn: a backslash parts each ``<|`` in them.
+
 Defined cases: rows without a conversation id or turn belong to no conversation; repeated rows count once; a null text is
 empty, a null role is ``user``; several texts at one turn stand in the order of role and text; equal conversations give
-empty completions; a pair that lacks a side has an empty one; an empty table gives an empty result.
+empty completions; a pair that lacks a side has an empty one; texts are kept whole, however long; other columns are
+ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -17,9 +20,13 @@ from pyspark.sql import functions as F
 BEGIN, MIDDLE, END = "<|", "|>\n", "<|end|>\n"
 
 
+def _safe(text: Column) -> Column:
+    return F.replace(text, F.lit(BEGIN), F.lit("<\\|"))
+
+
 def conversations(turns: DataFrame) -> DataFrame:
     """(conv_id, turns array<struct<turn, role, text>>), in order."""
-    rows = turns.where("conv_id is not null and turn is not null").select("conv_id", "turn", F.coalesce("role", F.lit("user")).alias("role"), F.coalesce("text", F.lit("")).alias("text")).distinct()
+    rows = turns.where("conv_id is not null and turn is not null").select("conv_id", "turn", _safe(F.coalesce("role", F.lit("user"))).alias("role"), _safe(F.coalesce("text", F.lit(""))).alias("text")).distinct()
     return rows.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("turn", "role", "text"))).alias("turns"))
 
 

@@ -95,7 +95,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 #: Where SQL can say the same: turn by turn instead of by arrays.
 ORACLE_SQL: dict[str, str] = {
-    "op6_preference_format": """with t as (select distinct conv_id, turn, coalesce(role, 'user') as role, coalesce(text, '') as text from conversations where conv_id is not null and turn is not null),
+    "op6_preference_format": """with t as (select distinct conv_id, turn, replace(coalesce(role, 'user'), '<|', '<\\|') as role, replace(coalesce(text, ''), '<|', '<\\|') as text from conversations where conv_id is not null and turn is not null),
 n as (select *, row_number() over (partition by conv_id order by turn, role, text) as i from t),
 u as (select conv_id, max(i) as upto from n where role = 'assistant' group by 1),
 c as (select n.conv_id as pair_id, i, role, text, upto from n join u on n.conv_id = u.conv_id where i <= upto),
