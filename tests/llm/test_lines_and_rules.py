@@ -167,7 +167,7 @@ def test_white_space_makes_no_other_line(spark):
     texts = ["one two three four five", "one two three four five\r", "\tone  two\tthree four five ", "One two\x0bthree \x0c four five"]
     rows = spark.createDataFrame(list(enumerate(texts)), "__rid long, text string").coalesce(1)
     signed = m.signed(rows).collect()
-    assert len({r["h"] for r in signed}) == 1 and [(r["__rid"], r["size"]) for r in signed] == [(i, 5) for i in range(4)]
+    assert len({r["h"] for r in signed}) == 1 and m.dedup_lines(rows.withColumnRenamed("__rid", "emptied")).where("text = ''").count() == 3 and [(r["__rid"], r["size"]) for r in signed] == [(i, 5) for i in range(4)]
 
 
 def test_base_measures_and_verdict(spark):
