@@ -6,16 +6,16 @@ checksum of their last characters, and the end is a class. P(word | class) comes
 with one unseen word in every shared class, so the model is a proper distribution over texts. Parameters (start,
 transitions, state-to-class emissions) have a fixed size, whatever the vocabulary.
 
-Training: a few rounds on a small seed (``SEED_ROWS`` rows, only the starting point), then ``rounds`` rounds in which
-every task sums its expected counts over all training texts in its partition, a grouped sum adds the tasks up and the
-driver gets the fixed-size totals. For the expectation step only, texts are cut into segments of ``SEGMENT``
-tokens with a start distribution of their own. Scoring is exact: a long text's segments are run from every state at
-once, and the segments' transfer matrices are multiplied.
+Training: a few rounds on a small seed (``SEED_ROWS`` whole texts, chosen by a hash of their tokens, only the starting
+point), then rounds over all training texts until the likelihood settles (``rounds`` at most): every task sums its expected
+counts over the texts in its partition, a grouped sum adds the tasks up and the driver gets the fixed-size totals. Both
+expectation and scoring are exact for texts of any length: a long one is worked on in segments, which are run from every
+state at once; products of the segments' transfer matrices carry the forward and backward messages over the cuts.
 
 Word counts grow with the corpus. A head of bounded size is broadcast; the other words of a text are joined to the table
 of counts.
 
-Defined cases: a null or empty text is the end alone; null and repeated ids keep their rows; with no training rows every
+Defined cases: words of equal counts take their classes in the order of the words; a null or empty text is the end alone; null and repeated ids keep their rows; with no training rows every
 count is zero and the model is the smoothed uniform one; an empty table gives an empty result; other columns are ignored.
 """
 
@@ -37,7 +37,9 @@ from quadindex.llm.freq import frequencies, head, tails
 OWN, SHARED, STATES = 2048, 1024, 8
 END = OWN + SHARED
 N_CLASSES = END + 1
-SEGMENT, SEED_ROWS, BATCH_TOKENS = 512, 400, 400_000
+SEGMENT, SEED_ROWS, BATCH_TOKENS = 2_048, 400, 400_000
+#: Rounds end when the likelihood rises by less than this share.
+SETTLED = 1e-3
 
 
 def words(text: str) -> list[str]:
@@ -49,7 +51,7 @@ def shared_class(word: str) -> int:
 
 
 class Params:
-    """start: row 0 for texts, row 1 for later segments; moves: state to state; emits: class by state."""
+    """start: chances of the first state; moves: state to state; emits: class by state."""
 
     def __init__(self, start: np.ndarray, moves: np.ndarray, emits: np.ndarray):
         self.start, self.moves, self.emits = start, moves, emits
@@ -60,21 +62,22 @@ class Params:
         emits = unigram[:, None] * rng.uniform(0.5, 1.5, (N_CLASSES, STATES))
         moves = np.full((STATES, STATES), 0.1 / (STATES - 1))
         np.fill_diagonal(moves, 0.9)
-        return cls(np.full((2, STATES), 1 / STATES), moves, emits / emits.sum(0))
+        return cls(np.full(STATES, 1 / STATES), moves, emits / emits.sum(0))
 
     @classmethod
     def of_counts(cls, flat: np.ndarray, unigram: np.ndarray) -> Params:
         start, moves, emits = _parts(flat)
         start, moves, emits = start + 0.1, moves + 0.1, emits + 50 * unigram[:, None]
-        return cls(start / start.sum(1, keepdims=True), moves / moves.sum(1, keepdims=True), emits / emits.sum(0))
+        return cls(start / start.sum(), moves / moves.sum(1, keepdims=True), emits / emits.sum(0))
 
 
 def _parts(flat: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    a, b = 2 * STATES, 2 * STATES + STATES * STATES
-    return flat[:a].reshape(2, STATES), flat[a:b].reshape(STATES, STATES), flat[b:].reshape(N_CLASSES, STATES)
+    a, b = STATES, STATES + STATES * STATES
+    return flat[:a], flat[a:b].reshape(STATES, STATES), flat[b:N_COUNTS].reshape(N_CLASSES, STATES)
 
 
-N_COUNTS = 2 * STATES + STATES * STATES + N_CLASSES * STATES
+#: Counts of starts, moves and emissions; sums have the log-likelihood behind them.
+N_COUNTS = STATES + STATES * STATES + N_CLASSES * STATES
 
 
 class Sweep:
@@ -121,27 +124,85 @@ class Sweep:
         return out
 
 
-def expected_counts(seqs: list[np.ndarray], later: np.ndarray, p: Params) -> np.ndarray:
-    """Sums of the Baum-Welch expectations over the sequences; later: true for segments that don't begin a text."""
-    sw = Sweep(seqs)
-    alpha, scale, _ = sw.forward(p, p.start[later.astype(int)])
+class Cuts:
+    """Texts as segments, and the messages that cross the cuts between them."""
+
+    def __init__(self, texts: list[np.ndarray], p: Params, segment: int):
+        self.rows, owner = [], []
+        for i, x in enumerate(texts):
+            for k in range(0, len(x), segment):
+                self.rows.append(x[k : k + segment])
+                owner.append(i)
+        self.owner = np.array(owner, dtype=np.int64)
+        n = len(self.rows)
+        #: A segment that doesn't begin its text; the states before it, and what follows its last state.
+        self.later = np.concatenate(([False], self.owner[1:] == self.owner[:-1])) if n else np.zeros(0, bool)
+        self.before, self.after = np.zeros((n, STATES)), np.ones((n, STATES))
+        self.logs = np.zeros(len(texts))
+        cut = self.later | np.concatenate((self.later[1:], [False])) if n else self.later
+        self._messages(p, np.flatnonzero(cut).tolist())
+
+    def _messages(self, p: Params, cut: list[int]) -> None:
+        """Over the segments of texts that are cut: forward and backward, and the texts' log-likelihoods."""
+        if not cut:
+            return
+        rows, begin = [], []
+        for k in cut:
+            for f in p.moves if self.later[k] else [p.start]:
+                rows.append(self.rows[k])
+                begin.append(f)
+        sw = Sweep(rows)
+        _, scale, last = sw.forward(p, np.array(begin))
+        logs, at, transfer = sw.log_scales(scale), 0, {}
+        for k in cut:
+            m = STATES if self.later[k] else 1
+            top = logs[at : at + m].max()
+            transfer[k] = np.exp(logs[at : at + m] - top)[:, None] * last[at : at + m], top
+            at += m
+        for k in cut:
+            matrix, top = transfer[k]
+            v = self.before[k] @ matrix if self.later[k] else matrix[0]
+            self.logs[self.owner[k]] += top + math.log(v.sum())
+            if k + 1 < len(self.rows) and self.later[k + 1]:
+                self.before[k + 1] = v / v.sum()
+        for k in reversed(cut):
+            if self.later[k]:
+                v = transfer[k][0] @ self.after[k]
+                self.after[k - 1] = v / v.max()
+
+
+def expected_counts(texts: list[np.ndarray], p: Params, segment: int = SEGMENT) -> np.ndarray:
+    """Sums of the Baum-Welch expectations over the texts, and the log-likelihood behind them."""
+    cuts = Cuts(texts, p, segment)
+    sw = Sweep(cuts.rows)
+    later, before, after = cuts.later[sw.order], cuts.before[sw.order], cuts.after[sw.order]
+    first = np.where(cuts.later[:, None], cuts.before @ p.moves, p.start)
+    alpha, scale, _ = sw.forward(p, first)
     gamma = alpha.copy()
     moves = np.zeros((STATES, STATES))
-    beta = np.ones((sw.active[-1], STATES))
-    for t in range(len(sw.active) - 2, -1, -1):
+
+    def ends(t: int, n: int) -> np.ndarray:
+        """Backward values of the sequences that end at t: all but the first n."""
+        own, a = after[n : sw.active[t]], alpha[sw.at[t] + n : sw.at[t + 1]]
+        return own / (a * own).sum(1, keepdims=True)
+
+    top = len(sw.active) - 1
+    beta = ends(top, 0)
+    gamma[sw.at[top] :] *= beta
+    for t in range(top - 1, -1, -1):
         n, i, j, k = sw.active[t + 1], sw.at[t], sw.at[t + 1], sw.at[t + 2]
         ahead = p.emits[sw.seen[j:k]]
         ahead *= beta
         ahead /= scale[j:k, None]
         moves += alpha[i : i + n].T @ ahead
-        beta = np.ones((sw.active[t], STATES))
-        beta[:n] = ahead @ p.moves.T
+        beta = np.concatenate((ahead @ p.moves.T, ends(t, n)))
         gamma[i:j] *= beta
+    ahead = p.emits[sw.seen[: sw.active[0]]] * beta / scale[: sw.active[0], None]
+    moves += before[later].T @ ahead[later]
     moves *= p.moves
-    start = np.zeros((2, STATES))
-    np.add.at(start, later[sw.order].astype(int), gamma[: sw.active[0]])
+    start = gamma[: sw.active[0]][~later].sum(0)
     emits = np.stack([np.bincount(sw.seen, weights=gamma[:, s], minlength=N_CLASSES) for s in range(STATES)], axis=1)
-    return np.concatenate((start.ravel(), moves.ravel(), emits.ravel()))
+    return np.concatenate((start, moves.ravel(), emits.ravel(), [np.log(scale).sum()]))
 
 
 def log_likelihoods(texts: list[np.ndarray], p: Params, segment: int = 4096) -> np.ndarray:
@@ -150,34 +211,11 @@ def log_likelihoods(texts: list[np.ndarray], p: Params, segment: int = 4096) ->
     short = [i for i, x in enumerate(texts) if len(x) <= segment]
     if short:
         sw = Sweep([texts[i] for i in short])
-        _, scale, _ = sw.forward(p, np.repeat(p.start[:1], len(short), axis=0))
+        _, scale, _ = sw.forward(p, np.repeat(p.start[None], len(short), axis=0))
         out[short] = sw.log_scales(scale)
-    rows, begin, owner = [], [], []
-    for i, x in enumerate(texts):
-        for k in range(0, len(x) if len(x) > segment else 0, segment):
-            # the first segment runs from the start, the others from every state of the token before
-            froms = p.start[:1] if not k else p.moves
-            for f in froms:
-                rows.append(x[k : k + segment])
-                begin.append(f)
-            owner.append((i, len(froms)))
-    if rows:
-        sw = Sweep(rows)
-        _, scale, last = sw.forward(p, np.array(begin))
-        logs, at = sw.log_scales(scale), 0
-        now: np.ndarray | None = None
-        for n, (i, m) in enumerate(owner):
-            w, f = logs[at : at + m], last[at : at + m]
-            at += m
-            if m == 1:
-                now, total = f[0], w[0]
-            else:
-                top = w.max()
-                v = (now * np.exp(w - top)) @ f
-                total += top + math.log(v.sum())
-                now = v / v.sum()
-            if n + 1 == len(owner) or owner[n + 1][0] != i:
-                out[i] = total
+    long = [i for i, x in enumerate(texts) if len(x) > segment]
+    if long:
+        out[long] = Cuts([texts[i] for i in long], p, segment).logs
     return out
 
 
@@ -193,39 +231,36 @@ def _groups(it: Iterator[pa.RecordBatch], col: int) -> Iterator[tuple[pa.RecordB
                 begin, size = i + 1, 0
 
 
-def _segments(seqs: list[np.ndarray]) -> tuple[list[np.ndarray], np.ndarray]:
-    parts = [(x[k : k + SEGMENT], k > 0) for x in seqs for k in range(0, len(x), SEGMENT)]
-    return [x for x, _ in parts], np.array([k for _, k in parts])
-
-
-def train(classes: DataFrame, unigram: np.ndarray, rounds: int = 3, seed_rounds: int = 8) -> Params:
-    """classes: (rid, cls binary) of the training texts."""
-    spark = classes.sparkSession
+def train(classes: DataFrame, unigram: np.ndarray, rounds: int = 6, seed_rounds: int = 8) -> Params:
+    """classes: (cls binary) of the training texts."""
+    sc = classes.sparkSession.sparkContext
     p = Params.first(unigram)
-    seed = classes.orderBy(F.xxhash64("rid"), "rid").limit(SEED_ROWS).select(F.substring("cls", 1, 1 << 16).alias("cls")).collect()
-    if not seed:
-        return p
-    segs, later = _segments([np.frombuffer(bytes(r[0]), dtype="<u2") for r in seed])
-    for _ in range(seed_rounds):
-        p = Params.of_counts(expected_counts(segs, later, p), unigram)
-    for _ in range(rounds):
-        params = spark.sparkContext.broadcast(p)
-
-        def run(it: Iterator[pa.RecordBatch], params=params) -> Iterator[pa.RecordBatch]:
-            total = np.zeros(N_COUNTS)
-            for _, seqs in _groups(it, 0):
-                total += expected_counts(*_segments(seqs), params.value)
-            i = np.flatnonzero(total)
-            yield pa.RecordBatch.from_arrays([pa.array(i.astype(np.int32)), pa.array(total[i])], names=["i", "v"])
-
-        sums = classes.select("cls").mapInArrow(run, "i int, v double").groupBy("i").agg(F.sum("v").alias("v")).toArrow()
-        flat = np.zeros(N_COUNTS)
-        flat[sums.column(0).to_numpy()] = sums.column(1).to_numpy()
-        p = Params.of_counts(flat, unigram)
+    seed = written(classes.orderBy(F.xxhash64("cls"), "cls").limit(SEED_ROWS), "seed")
+    for rows, n in ((seed, seed_rounds), (classes, rounds)):
+        last = -math.inf
+        for _ in range(n):
+            params = sc.broadcast(p)
+
+            def run(it: Iterator[pa.RecordBatch], params=params) -> Iterator[pa.RecordBatch]:
+                total = np.zeros(N_COUNTS + 1)
+                for _, seqs in _groups(it, 0):
+                    total += expected_counts(seqs, params.value)
+                i = np.flatnonzero(total)
+                yield pa.RecordBatch.from_arrays([pa.array(i.astype(np.int32)), pa.array(total[i])], names=["i", "v"])
+
+            sums = rows.select("cls").mapInArrow(run, "i int, v double").groupBy("i").agg(F.sum("v").alias("v")).toArrow()
+            if not sums.num_rows:
+                return p
+            flat = np.zeros(N_COUNTS + 1)
+            flat[sums.column(0).to_numpy()] = sums.column(1).to_numpy()
+            p = Params.of_counts(flat, unigram)
+            if flat[-1] - last < SETTLED * abs(flat[-1]):
+                break
+            last = flat[-1]
     return p
 
 
-def score(docs: DataFrame, rounds: int = 3) -> DataFrame:
+def score(docs: DataFrame, rounds: int = 6) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score); see the module's text."""
     spark = docs.sparkSession
     sc = spark.sparkContext
@@ -282,7 +317,7 @@ def score(docs: DataFrame, rounds: int = 3) -> DataFrame:
 
     coded = rows.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "held_out", "text")
     coded = written(coded.mapInArrow(encode, f"rid long, doc_id {kind}, held_out boolean, n_tokens long, known long, log_known double, log_class double, cls binary, tail array<struct<s: string, n: int>>"), "coded")
-    params = sc.broadcast(train(coded.where(~F.col("held_out")).select("rid", "cls"), unigram, rounds))
+    params = sc.broadcast(train(coded.where(~F.col("held_out")).select("cls"), unigram, rounds))
 
     def forward(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b, seqs in _groups(it, 7):

@@ -126,7 +126,7 @@ def test_shards(spark, odd_docs, tmp_path):
 def brute_forward(x, p):
     """Unscaled forward in logarithms, a step at a time."""
     with np.errstate(divide="ignore"):
-        a = np.log(p.start[0]) + np.log(p.emits[x[0]])
+        a = np.log(p.start) + np.log(p.emits[x[0]])
         for o in x[1:]:
             a = np.array([np.logaddexp.reduce(a + np.log(p.moves[:, s])) for s in range(len(a))]) + np.log(p.emits[o])
     return np.logaddexp.reduce(a)
@@ -144,10 +144,36 @@ def test_forward_is_exact_and_em_climbs():
     logs = []
     for _ in range(6):
         logs.append(hmm_lm.log_likelihoods(texts, p).sum())
-        p = hmm_lm.Params.of_counts(hmm_lm.expected_counts(texts, np.zeros(len(texts), bool), p), unigram)
+        p = hmm_lm.Params.of_counts(hmm_lm.expected_counts(texts, p), unigram)
     assert logs[-1] > logs[0] + 100 and all(b > a - 60 for a, b in zip(logs, logs[1:], strict=False))
 
 
+def brute_counts(x, p):
+    """Expected counts of one text by unscaled forward and backward values."""
+    n, k = len(x), len(p.start)
+    a, b = np.zeros((n, k)), np.ones((n, k))
+    a[0] = p.start * p.emits[x[0]]
+    for t in range(1, n):
+        a[t] = (a[t - 1] @ p.moves) * p.emits[x[t]]
+    for t in range(n - 2, -1, -1):
+        b[t] = p.moves @ (p.emits[x[t + 1]] * b[t + 1])
+    whole = a[-1].sum()
+    emits = np.zeros_like(p.emits)
+    np.add.at(emits, x.astype(int), a * b / whole)
+    moves = sum((np.outer(a[t], p.emits[x[t + 1]] * b[t + 1]) * p.moves / whole for t in range(n - 1)), np.zeros((k, k)))
+    return np.concatenate((a[0] * b[0] / whole, moves.ravel(), emits.ravel(), [np.log(whole)]))
+
+
+def test_expected_counts_are_exact_over_cuts():
+    rng = np.random.default_rng(4)
+    unigram = rng.dirichlet(np.ones(hmm_lm.N_CLASSES))
+    p = hmm_lm.Params.first(unigram)
+    texts = [rng.integers(0, hmm_lm.N_CLASSES, size=n).astype("<u2") for n in (1, 7, 8, 9, 30, 56, 3)]
+    want = sum(brute_counts(x, p) for x in texts)
+    for segment in (7, 8, 50, 1000):
+        assert np.allclose(hmm_lm.expected_counts(texts, p, segment), want, rtol=1e-8, atol=1e-12)
+
+
 def test_scores_of_a_small_corpus(spark, monkeypatch):
     rng = random.Random(6)
     rows = [(i, " ".join(rng.choice("ab" if i % 2 else "xy") + str(rng.randrange(9)) for _ in range(rng.randrange(0, 60)))) for i in range(300)]
