@@ -1,7 +1,8 @@
 """Collection primitives as DataFrame operations.
 
 Global scans never put all rows into one task: rows fall into buckets whose order agrees with the rows' order, bucket totals
-are scanned (a small table), and each bucket is scanned on its own.
+are scanned (a small table), and each bucket is scanned on its own. Buckets are ranges of the rows' own order, of about equal
+size however dense a region is, unless the caller names others.
 """
 
 from __future__ import annotations
@@ -10,6 +11,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from quadindex.functions.codes import shift_right
+from quadindex.session import written
 
 #: Depth of the prefix that makes a bucket of a quadrant: at most 4 ** BUCKET_DEPTH buckets a level.
 BUCKET_DEPTH = 4
@@ -20,22 +22,34 @@ def z_bucket(z: Column, lev: Column, k: int = BUCKET_DEPTH) -> Column:
     return shift_right(z, F.greatest(lev - k, F.lit(0)) * 2)
 
 
-def exclusive_scan(df: DataFrame, value: Column, out: str, order: list[str], bucket: list[Column]) -> DataFrame:
-    """Adds the sum of value over all rows before, by order (a total key). bucket: columns whose order agrees with it."""
-    names = [f"__b{i}" for i in range(len(bucket))]
-    rows = df.withColumns(dict(zip(names, bucket, strict=True))).withColumn("__v", value)
-    totals = rows.groupBy(*names).agg(F.sum("__v").alias("__t"))
-    before = F.sum("__t").over(Window.orderBy(*names).rowsBetween(Window.unboundedPreceding, -1))
-    totals = totals.select(*names, F.coalesce(before, F.lit(0)).alias("__base"))
-    own = F.sum("__v").over(Window.partitionBy(*names).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1))
-    rows = rows.withColumn("__own", F.coalesce(own, F.lit(0)))
-    return rows.join(totals, names).withColumn(out, (F.col("__base") + F.col("__own")).cast("long")).drop(*names, "__v", "__own", "__base")
+def ranged(df: DataFrame, order: list[str]) -> DataFrame:
+    """df, written, with __b0: the number of a range of the order. Ranges hold about as many rows as one another."""
+    return written(df.repartitionByRange(*order).withColumn("__b0", F.spark_partition_id()), "ranged")
 
 
-def max_scan(df: DataFrame, value: str, out: str, order: list[str], bucket: list[Column]) -> DataFrame:
+def exclusive_scans(df: DataFrame, values: dict[str, Column], order: list[str], bucket: list[Column] | None = None) -> DataFrame:
+    """Adds, for each name in values, the sum of its value over all rows before, by order (a total key). bucket: columns
+    whose order agrees with it."""
+    names = [f"__b{i}" for i in range(len(bucket))] if bucket else ["__b0"]
+    rows = df.withColumns(dict(zip(names, bucket, strict=True))) if bucket else ranged(df, order)
+    rows = rows.withColumns({f"__v_{n}": v for n, v in values.items()})
+    totals = rows.groupBy(*names).agg(*[F.sum(f"__v_{n}").alias(f"__t_{n}") for n in values])
+    before = Window.orderBy(*names).rowsBetween(Window.unboundedPreceding, -1)
+    totals = totals.select(*names, *[F.coalesce(F.sum(f"__t_{n}").over(before), F.lit(0)).alias(f"__base_{n}") for n in values])
+    own = Window.partitionBy(*names).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.withColumns({f"__own_{n}": F.coalesce(F.sum(f"__v_{n}").over(own), F.lit(0)) for n in values})
+    out = rows.join(totals, names).withColumns({n: (F.col(f"__base_{n}") + F.col(f"__own_{n}")).cast("long") for n in values})
+    return out.drop(*names, *[f"__{k}_{n}" for k in ("v", "own", "base") for n in values])
+
+
+def exclusive_scan(df: DataFrame, value: Column, out: str, order: list[str], bucket: list[Column] | None = None) -> DataFrame:
+    return exclusive_scans(df, {out: value}, order, bucket)
+
+
+def max_scan(df: DataFrame, value: str, out: str, order: list[str], bucket: list[Column] | None = None) -> DataFrame:
     """Adds the largest value up to each row: fills the gaps that a scatter leaves."""
-    names = [f"__b{i}" for i in range(len(bucket))]
-    rows = df.withColumns(dict(zip(names, bucket, strict=True)))
+    names = [f"__b{i}" for i in range(len(bucket))] if bucket else ["__b0"]
+    rows = df.withColumns(dict(zip(names, bucket, strict=True))) if bucket else ranged(df, order)
     tops = rows.groupBy(*names).agg(F.max(value).alias("__t"))
     tops = tops.select(*names, F.max("__t").over(Window.orderBy(*names).rowsBetween(Window.unboundedPreceding, -1)).alias("__base"))
     own = F.max(value).over(Window.partitionBy(*names).orderBy(*order).rowsBetween(Window.unboundedPreceding, 0))

@@ -33,7 +33,7 @@ def range_query(windows: DataFrame, tree: Tree, strategy: str = "bfs", frontier_
     """(query_id, lev, z, pos) of every id-carrying node that a window (closed) intersects.
 
     bfs: all (query, node) pairs of a level at once; the join to the children deals the work out anew each round.
-    zjoin: no level loop: a window's cover cells on a coarse level meet nodes through their codes, then the exact test.
+    zjoin: no level loop: a window's cover cells, on a level that follows its size, meet nodes through their codes.
     per_query: the naive nested loop of windows over nodes. dfs: every query walks a stack over a small tree.
     frontier_cap: at most about so many pairs in a round; queries above it wait.
     """
@@ -77,16 +77,22 @@ def _bfs(windows: DataFrame, tree: Tree, cap: int | None, observe) -> DataFrame:
 
 
 def _zjoin(windows: DataFrame, tree: Tree, cap, observe) -> DataFrame:
-    """Window cells of a coarse level and nodes cut to that level meet in one equi-join; nodes above it are few (at most
-    4 ** TOP_LEVELS) and broadcast."""
-    top = TOP_LEVELS
+    """Each window has a level of its own, whose cells are a quarter to a half as wide as the window: at most five by five
+    cells cover it. Nodes at or below the level lie in one of the cells, so codes cut to that level are equal; nodes above it
+    contain a cell of theirs that meets the window, and there are few. Two equi-joins on (level, code) and the exact test."""
     nodes = with_bounds(tree.nodes.where("n_ids > 0"))
-    side = 1 << (DEPTH + 1 - top)
-    cells = windows.withColumn("cx", F.explode(F.sequence(F.floor(F.col("xmin") / side), F.floor(F.col("xmax") / side)))).withColumn("cy", F.explode(F.sequence(F.floor(F.col("ymin") / side), F.floor(F.col("ymax") / side))))
-    cells = cells.withColumn("cell", morton_encode(F.col("cx"), F.col("cy")))
-    deep = nodes.where(F.col("lev") >= top).withColumn("cell", shift_right(F.col("z"), (F.col("lev") - top) * 2))
-    below = cells.join(deep, "cell").where(_overlap()).select(*HIT)
-    above = windows.join(F.broadcast(nodes.where(F.col("lev") < top)), _overlap()).select(*HIT)
+    depth = tree.levels.agg(F.max("lev")).first()[0] or 0
+    side = F.greatest(F.col("xmax") - F.col("xmin"), F.col("ymax") - F.col("ymin"), F.lit(1))
+    own = F.greatest(F.lit(0), F.least(F.lit(depth), F.lit(DEPTH + 3) - F.length(F.bin(side)))).cast("int")
+    cells = windows.withColumn("own", own).withColumn("clev", F.explode(F.sequence(F.lit(0), F.col("own"))))
+    w = F.call_function("shiftleft", F.lit(1).cast("long"), F.lit(DEPTH + 1) - F.col("clev"))
+    cells = cells.withColumn("w", w).withColumn("cx", F.explode(F.expr("sequence(xmin div w, xmax div w)"))).withColumn("cy", F.explode(F.expr("sequence(ymin div w, ymax div w)")))
+    cells = cells.select("query_id", *_WIN, "own", "clev", morton_encode(F.col("cx"), F.col("cy")).alias("cell"))
+    used = [r[0] for r in cells.select("own").distinct().collect()]  # levels: at most DEPTH + 1
+    levels = F.filter(F.array(*map(F.lit, used)) if used else F.array().cast("array<int>"), lambda x: x <= F.col("lev"))
+    deep = nodes.withColumn("clev", F.explode(levels)).withColumn("cell", shift_right(F.col("z"), (F.col("lev") - F.col("clev")) * 2))
+    below = cells.where("clev = own").join(deep, ["clev", "cell"]).where(_overlap()).select(*HIT)
+    above = cells.where("clev < own").join(nodes, (F.col("clev") == F.col("lev")) & (F.col("cell") == F.col("z"))).where(_overlap()).select(*HIT)
     return below.unionByName(above)
 
 

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from quadindex.functions.codes import shift_right
-from quadindex.operators.primitives import exclusive_scan, z_bucket
+from quadindex.operators.primitives import exclusive_scan, exclusive_scans
 from quadindex.session import written
 
 
@@ -33,21 +33,14 @@ def unique_quadrants(cover: DataFrame) -> DataFrame:
     return _checked(cover).groupBy("lev", "z").agg(F.count(F.lit(1)).alias("np"))
 
 
-def _scan(df: DataFrame, value, out: str, lev=None) -> DataFrame:
-    lev = F.col("lev") if lev is None else lev
-    return exclusive_scan(df, value, out, ["lev", "z"], [lev, z_bucket(F.col("z"), F.col("lev"))])
-
-
 def id_offsets(uq: DataFrame) -> DataFrame:
     """Adds fp, the position of a quadrant's first id."""
-    return _scan(uq, F.col("np"), "fp")
+    return exclusive_scan(uq, F.col("np"), "fp", ["lev", "z"])
 
 
-def id_array(cover: DataFrame, offsets: DataFrame) -> DataFrame:
-    """(pos, polygon_id, rel), ids sorted within a quadrant."""
-    rank = F.row_number().over(Window.partitionBy("lev", "z").orderBy("polygon_id", "rel")) - 1
-    rows = _checked(cover).withColumn("__r", rank).join(offsets.select("lev", "z", "fp"), ["lev", "z"])
-    return rows.select((F.col("fp") + F.col("__r")).alias("pos"), "polygon_id", "rel")
+def id_array(cover: DataFrame) -> DataFrame:
+    """(pos, polygon_id, rel) by quadrant, ids sorted within one. A quadrant of very many ids lies in several ranges."""
+    return exclusive_scan(_checked(cover).select("lev", "z", "polygon_id", "rel"), F.lit(1), "pos", ["lev", "z", "polygon_id", "rel"]).select("pos", "polygon_id", "rel")
 
 
 def level_index(nodes: DataFrame, leaf_first: bool = False) -> DataFrame:
@@ -89,13 +82,12 @@ def _loop(uq: DataFrame) -> DataFrame:
 def build_tree(cover: DataFrame, method: str = "closure", layout: str = "root_first", with_ids: bool = True) -> Tree:
     """method: ``closure`` (a constant number of shuffles) or ``loop`` (a small one for each level); the same tree.
     with_ids=False leaves the id columns and the id array out."""
-    offsets = id_offsets(unique_quadrants(cover))
+    offsets = id_offsets(written(unique_quadrants(cover), "unique"))
     nodes = written((_closure if method == "closure" else _loop)(offsets), "nodes")
     leaf_first = layout == "leaf_first"
     levels = level_index(nodes, leaf_first)
     kids = levels.select((F.col("lev") - 1).alias("lev"), F.col("start_pos").alias("child_start"))
-    ranked = _scan(nodes, F.lit(1), "rank", F.col("lev"))
-    first = _scan(ranked, F.col("n_children"), "before", F.col("lev"))
+    first = exclusive_scans(nodes, {"rank": F.lit(1), "before": F.col("n_children")}, ["lev", "z"])
     # scans run over all levels; what lies before a level is the same for its first row, so it is taken off
     sums = nodes.groupBy("lev").agg(F.count(F.lit(1)).alias("n"), F.sum("n_children").alias("c"))
     over = Window.orderBy("lev").rowsBetween(Window.unboundedPreceding, -1)
@@ -112,8 +104,8 @@ def build_tree(cover: DataFrame, method: str = "closure", layout: str = "root_fi
         F.col("np").cast("long").alias("n_ids"),
     )
     if not with_ids:
-        return Tree(out.drop("first_id", "n_ids"), id_array(cover, offsets).limit(0), levels)
-    return Tree(out, id_array(cover, offsets), levels)
+        return Tree(out.drop("first_id", "n_ids"), id_array(cover).limit(0), levels)
+    return Tree(out, id_array(cover), levels)
 
 
 def save_tree(tree: Tree, path: str) -> None:

@@ -14,7 +14,8 @@ def edges_cte(groups: tuple[int, ...], holes: bool = True) -> str:
 
 
 def cells_cte(depth: int, source: str = "edges", name: str = "cells") -> str:
-    """Every cell of the finest depth in each polygon's bounds, tested on its own: (polygon_id, qx, qy, z, rel)."""
+    """Every cell of the finest depth in each polygon's bounds, tested on its own: (polygon_id, qx, qy, z, rel). An edge is
+    only tried on the cells of its own bounds, a ray only on the edges whose heights it passes."""
     w = 1 << (DEPTH + 1 - depth)
     sides = [f"((x2 - x1) * ({y} - y1) - (y2 - y1) * ({x} - x1))" for x in ("ox", f"(ox + {w})") for y in ("oy", f"(oy + {w})")]
     touch = f"(least(x1, x2) <= ox + {w} and greatest(x1, x2) >= ox and least(y1, y2) <= oy + {w} and greatest(y1, y2) >= oy and least({', '.join(sides)}) <= 0 and greatest({', '.join(sides)}) >= 0)"
@@ -23,13 +24,29 @@ def cells_cte(depth: int, source: str = "edges", name: str = "cells") -> str:
     return f"""{name}_box as (select polygon_id, min(least(x1, x2)) // {w} as x0, max(greatest(x1, x2)) // {w} as xe, min(least(y1, y2)) // {w} as y0, max(greatest(y1, y2)) // {w} as ye from {source} where not is_hole group by 1),
 {name}_hole as (select polygon_id, ring_id, min(least(x1, x2)) as hx1, min(least(y1, y2)) as hy1, max(greatest(x1, x2)) as hx2, max(greatest(y1, y2)) as hy2 from {source} where is_hole group by 1, 2),
 {name}_e as (select e.*, hx1, hy1, hx2, hy2 from {source} e left join {name}_hole h on e.polygon_id = h.polygon_id and e.ring_id = h.ring_id),
-{name}_q as (select polygon_id, qx, unnest(generate_series(y0, ye)) as qy from (select *, unnest(generate_series(x0, xe)) as qx from {name}_box) t),
-{name}_t as (select q.polygon_id, qx, qy,
-    bool_or({touch} and not coalesce(is_hole and hx1 > ox and hy1 > oy and hx2 < ox + {w} and hy2 < oy + {w}, false)) as border,
-    bool_or({touch}) as any_touch,
-    sum(case when not is_hole and {ray} then 1 else 0 end) % 2 as outer_in, sum(case when is_hole and {ray} then 1 else 0 end) % 2 as hole_in
-  from (select *, qx * {w} as ox, qy * {w} as oy from {name}_q) q join {name}_e e on q.polygon_id = e.polygon_id group by 1, 2, 3),
-{name} as (select polygon_id, qx, qy, ({z or '0'})::bigint as z, case when border then 'C' when any_touch then 'E' when outer_in = 0 then 'A' when hole_in = 1 then 'H' else 'B' end as rel from {name}_t)"""
+{name}_q as (select polygon_id, qx, qy, qx * {w} as ox, qy * {w} as oy from (select polygon_id, qx, unnest(generate_series(y0, ye)) as qy from (select *, unnest(generate_series(x0, xe)) as qx from {name}_box) t) u),
+{name}_c as (select *, qx * {w} as ox, qy * {w} as oy from (select *, unnest(generate_series(least(y1, y2) // {w} - 1, greatest(y1, y2) // {w} + 1)) as qy from (select *, unnest(generate_series(least(x1, x2) // {w} - 1, greatest(x1, x2) // {w} + 1)) as qx from {name}_e) t) u),
+{name}_t as (select polygon_id, qx, qy, bool_or(not coalesce(is_hole and hx1 > ox and hy1 > oy and hx2 < ox + {w} and hy2 < oy + {w}, false)) as border, true as any_touch from {name}_c where {touch} group by 1, 2, 3),
+{name}_s as (select polygon_id, is_hole, x1, y1, x2, y2, unnest(generate_series(least(y1, y2) // {w}, greatest(y1, y2) // {w})) as qy from {name}_e),
+{name}_r as (select q.polygon_id, q.qx, q.qy, sum(case when not is_hole then 1 else 0 end) % 2 as outer_in, sum(case when is_hole then 1 else 0 end) % 2 as hole_in from {name}_q q join {name}_s e on q.polygon_id = e.polygon_id and q.qy = e.qy where {ray} group by 1, 2, 3),
+{name} as (select q.polygon_id, q.qx, q.qy, ({z.replace('qx', 'q.qx').replace('qy', 'q.qy') or '0'})::bigint as z, case when border then 'C' when any_touch then 'E' when coalesce(outer_in, 0) = 0 then 'A' when hole_in = 1 then 'H' else 'B' end as rel
+  from {name}_q q left join {name}_t t on q.polygon_id = t.polygon_id and q.qx = t.qx and q.qy = t.qy left join {name}_r r on q.polygon_id = r.polygon_id and q.qx = r.qx and q.qy = r.qy)"""
+
+
+def window_cover(depth: int) -> str:
+    """The cover of each window from bounds alone: quadrants strictly inside whose parents aren't, and the finest cells that
+    meet the window without being inside."""
+    w = f"(1 << ({DEPTH + 1} - l))"
+
+    def inside(x: str, y: str, w: str) -> str:
+        return f"({x} * {w} > xmin and ({x} + 1) * {w} < xmax and {y} * {w} > ymin and ({y} + 1) * {w} < ymax)"
+
+    z = " + ".join(f"((qx // {1 << b}) % 2) * {4**b} + ((qy // {1 << b}) % 2) * {2 * 4**b}" for b in range(depth))
+    return f"""w as (select *, unnest(generate_series(0, {depth})) as l from windows),
+wx as (select *, unnest(generate_series(xmin // {w}, xmax // {w})) as qx from w),
+wq as (select *, unnest(generate_series(ymin // {w}, ymax // {w})) as qy from wx),
+wi as (select *, {inside('qx', 'qy', w)} as own, {inside('(qx // 2)', '(qy // 2)', f'(2 * {w})')} as up from wq),
+cover as (select query_id, ({z})::bigint as z, l::int as lev, case when own then 'B' else 'C' end as rel from wi where own and not up or l = {depth} and not own)"""
 
 
 def cover_cte(depth: int, cells: str = "cells", name: str = "cover") -> str:

@@ -424,6 +424,49 @@ def scan_geojson(spark, sf_dir):
     return formats.read_geojson(formats.to_geojson(Given(spark, sf_dir).edges(1))).drop("edge_no")
 
 
+#: Degrees of the world; lattice units times 45 / 2^14 and 45 / 2^15 are exact in binary.
+_WORLD = (-180.0, -90.0, 180.0, 90.0)
+
+
+def _degrees(e: DataFrame) -> DataFrame:
+    return e.select("polygon_id", "ring_id", "is_hole", "edge_no", *[F.expr(f"{c} * {360 if c[0] == 'x' else 180}D / 131072 - {180 if c[0] == 'x' else 90}").alias(c) for c in ("x1", "y1", "x2", "y2")])
+
+
+@register("scan_wkt_decimal", f"with {o.edges_cte((1,))} select {_EDGE_OUT} from edges")
+def scan_wkt_decimal(spark, sf_dir):
+    """Outlines in decimal degrees, read back and snapped to the lattice."""
+    return formats.read_wkt(formats.to_wkt(_degrees(Given(spark, sf_dir).edges(1))), extent=_WORLD).drop("edge_no")
+
+
+@register("scan_multipolygon", f"with {o.edges_cte((1,))}, r as (select polygon_id, ring_id, dense_rank() over (partition by polygon_id // 2 order by polygon_id, ring_id) - 1 as no from (select distinct polygon_id, ring_id from edges) t) select e.polygon_id // 2 as polygon_id, no::int as ring_id, is_hole, x1, y1, x2, y2 from edges e join r on e.polygon_id = r.polygon_id and e.ring_id = r.ring_id")
+def scan_multipolygon(spark, sf_dir):
+    """Two polygons as the parts of one shape, rings numbered through."""
+    one = formats.to_wkt(Given(spark, sf_dir).edges(1)).select("polygon_id", F.substring_index("wkt", "POLYGON", -1).alias("part"))
+    two = one.groupBy(F.expr("polygon_id div 2").alias("id")).agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("polygon_id", "part"))), lambda p: p["part"]), ", ").alias("parts"))
+    return formats.read_wkt(two.select(F.col("id").alias("polygon_id"), F.concat(F.lit("MULTIPOLYGON ("), "parts", F.lit(")")).alias("wkt"))).drop("edge_no")
+
+
+@register("scan_data_source", f"with {o.edges_cte((2,))} select {_EDGE_OUT} from edges")
+def scan_data_source(spark, sf_dir):
+    """Lines of text written to the shared folder and read by the Python data source."""
+    import uuid
+
+    from quadindex.session import shared_dir
+    from quadindex.sources.wkt_source import PolygonLines
+
+    spark.dataSource.register(PolygonLines)
+    path = f"{shared_dir(spark)}/lines-{uuid.uuid4().hex}"
+    formats.to_wkt(Given(spark, sf_dir).edges(2)).select(F.concat_ws("\t", F.col("polygon_id").cast("string"), "wkt").alias("value")).write.text(path)
+    return formats.read_wkt(spark.read.format("polygon_lines").load(path)).drop("edge_no")
+
+
+@register("event_props", "select event_type, (props ->> '$.k')::int % 10 as k, count(*)::bigint as n, sum((props ->> '$.k')::int)::bigint as total from events group by 1, 2")
+def event_props(spark, sf_dir):
+    """Attributes out of the events' JSON: by path and by schema."""
+    e = Given(spark, sf_dir).table("events").select("event_type", F.from_json("props", "k int")["k"].alias("k"), F.get_json_object("props", "$.k").cast("int").alias("same"))
+    return e.groupBy("event_type", (F.col("k") % 10).alias("k")).agg(F.count(F.lit(1)).alias("n"), F.sum("same").alias("total"))
+
+
 @register("page_hosts", "select regexp_extract(url, '^[a-z]+://([^/]+)', 1) as host, count(*)::bigint as n_pages, sum(length(html))::bigint as n_chars from pages group by 1")
 def page_hosts(spark, sf_dir):
     p = Given(spark, sf_dir).table("pages")

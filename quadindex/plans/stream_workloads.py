@@ -26,6 +26,30 @@ def batch_hits_by_window(spark, sf_dir):
     return out.select(F.col("start").cast("timestamp_ntz").alias("start"), "lev", "n")
 
 
+_TUMBLING = f"with {_LOCATED} select time_bucket(interval '7 days', ts, timestamp '1970-01-01')::timestamp as start, lev, count(*)::bigint as n from loc group by 1, 2"
+
+
+@register("stream_tumbling", _TUMBLING)
+def stream_tumbling(spark, sf_dir):
+    """Hits by tumbling event-time window, from the stream."""
+    rows = s.hits_by_window(s.event_stream(spark, sf_dir), Given(spark, sf_dir).tree(), TREE_DEPTH)
+    return s.run_updates(rows, ["start", "lev"]).withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
+@register("stream_sliding", f"with {_LOCATED} select time_bucket(interval '1 day', ts, timestamp '1970-01-01')::timestamp - to_days(d::int) as start, lev, count(*)::bigint as n from loc, generate_series(0, 6) s(d) group by 1, 2")
+def stream_sliding(spark, sf_dir):
+    """Hits by windows of seven days that begin every day, from the stream."""
+    rows = s.hits_by_window(s.event_stream(spark, sf_dir), Given(spark, sf_dir).tree(), TREE_DEPTH, slide="1 day")
+    return s.run_updates(rows, ["start", "lev"]).withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
+@register("stream_sessions", "with g as (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval '1 day' then 0 else 1 end as new from events), k as (select *, sum(new) over (partition by user_id order by ts rows unbounded preceding) as no from g) select user_id, min(ts)::timestamp as start, count(*)::bigint as n from k group by user_id, no")
+def stream_sessions(spark, sf_dir):
+    """Sessions of each user's events, a day apart at least, from the stream."""
+    rows = s.sessions(s.event_stream(spark, sf_dir))
+    return s.run_updates(rows, ["user_id", "start"], "complete").withColumn("start", F.col("start").cast("timestamp_ntz"))
+
+
 @register("batch_enter_leave", f"with {o.points_cte()}, t as (select *, x between 1 and 65535 and y between 1 and 65535 as now from points), u as (select *, lag(now, 1, false) over (partition by user_id order by ts, point_id) as before from t) select user_id, point_id as event_id, ts, case when now then 'enter' else 'leave' end as change from u where now <> before")
 def batch_enter_leave(spark, sf_dir):
     out = s.enter_leave_batch(s.event_table(spark, sf_dir), 1, 1, 65535, 65535)

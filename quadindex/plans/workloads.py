@@ -378,16 +378,13 @@ def fanout_tests(spark, sf_dir):
     return rows
 
 
-_WINDOW_EDGES = "edges as (select query_id as polygon_id, 0 as ring_id, false as is_hole, e::bigint as edge_no, case when e in (0, 3) then xmin else xmax end as x1, case when e in (0, 1) then ymin else ymax end as y1, case when e in (0, 1) then xmax else xmin end as x2, case when e in (1, 2) then ymax else ymin end as y2 from windows, {series})"
-
-
 def window_edges(windows: DataFrame) -> DataFrame:
     """A window as the polygon of its four sides."""
     e = windows.withColumn("e", F.explode(F.array(*map(F.lit, range(4)))))
     return e.select(F.col("query_id").alias("polygon_id"), F.lit(0).alias("ring_id"), F.lit(False).alias("is_hole"), F.col("e").cast("long").alias("edge_no"), *[F.expr(x).alias(n) for x, n in (("if(e in (0, 3), xmin, xmax)", "x1"), ("if(e in (0, 1), ymin, ymax)", "y1"), ("if(e in (0, 1), xmax, xmin)", "x2"), ("if(e in (1, 2), ymax, ymin)", "y2"))])
 
 
-@register("window_cover", f"with {o.windows_cte()}, {_WINDOW_EDGES.format(series='generate_series(0, 3) s(e)')}, {o.cells_cte(7)}, {o.cover_cte(7)} select polygon_id as query_id, z, lev, rel from cover")
+@register("window_cover", f"with {o.windows_cte()}, {o.window_cover(7)} select query_id, z, lev, rel from cover")
 def window_cover(spark, sf_dir):
     return dec.decompose(written(window_edges(Given(spark, sf_dir).windows()), "windows"), 7).withColumnRenamed("polygon_id", "query_id")
 

@@ -1,4 +1,10 @@
-"""Text formats of polygons and quadrants: WKT and GeoJSON, in and out."""
+"""Text formats of polygons and quadrants: WKT and GeoJSON, in and out.
+
+Readers take polygons and multi-polygons with integer or decimal coordinates. Rings of all parts are numbered through; the
+first ring of a part is an outer one. With an extent, coordinates are snapped to the lattice, the only lossy step; without
+one they must be lattice units. Shapes that can't be read are not dropped: ``shapes`` names their problem, and
+``quarantine`` gives them.
+"""
 
 from __future__ import annotations
 
@@ -6,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from quadindex.functions.codes import quadrant_box
+from quadindex.sources.model import UNITS, snap_to_lattice
 
 
 def rings_of(edges: DataFrame) -> DataFrame:
@@ -29,27 +36,85 @@ def to_geojson(edges: DataFrame) -> DataFrame:
     return rings_of(edges).select("polygon_id", F.concat(F.lit('{"type":"Polygon","coordinates":['), rings, F.lit("]}")).alias("geojson"))
 
 
-def _edges(points: DataFrame) -> DataFrame:
-    """points (polygon_id, ring_id, edge_no, x, y), rings closed by a last point equal to the first."""
+_RINGS = "array<struct<part:int,points:array<array<double>>>>"
+_NUMBER = r"[-+]?(?:[0-9]+[.]?[0-9]*|[.][0-9]+)(?:[eE][-+]?[0-9]+)?"
+_POINT = rf"{_NUMBER}(?: +{_NUMBER})+"
+_RING = rf"\( *{_POINT}(?: *, *{_POINT})* *\)"
+_PART = rf"\( *{_RING}(?: *, *{_RING})* *\)"
+_WKT = rf"^(?:POLYGON *{_PART}|MULTIPOLYGON *\( *{_PART}(?: *, *{_PART})* *\))$"
+
+
+def _wkt_rings(column: str):
+    """rings of well-formed text, else null. Possessive steps aren't needed: text is checked once and then only split."""
+    text = F.trim(F.regexp_replace(F.upper(F.col(column)), r"\s+", " "))
+    head = F.regexp_extract(text, r"^(MULTIPOLYGON|POLYGON)", 1)
+    body = F.regexp_replace(F.substring_index(text, head, -1), r"[() ]*\)[() ]*,[() ]*\([() ]*\([() ]*", ";")  # between parts
+    body = F.regexp_replace(body, r"[ ]*\)[ ]*,[ ]*\([ ]*", "|")  # between rings
+    body = F.regexp_replace(body, r"[()]", "")
+
+    def ring(t, part):
+        return F.struct(part.cast("int").alias("part"), F.transform(F.split(t, ","), lambda p: F.transform(F.split(F.trim(p), " +"), lambda v: v.try_cast("double"))).alias("points"))
+
+    parts = F.transform(F.split(body, ";"), lambda t, i: F.transform(F.split(t, r"\|"), lambda r: ring(r, i)))
+    return F.when(text.rlike(_WKT), F.flatten(parts).cast(_RINGS))
+
+
+def _geojson_rings(column: str):
+    kind, where = F.get_json_object(column, "$.type"), F.get_json_object(column, "$.coordinates")
+
+    def rings(part, i):
+        return F.transform(part, lambda r: F.struct(i.cast("int").alias("part"), r.alias("points")))
+
+    one = rings(F.from_json(where, "array<array<array<double>>>"), F.lit(0))
+    many = F.flatten(F.transform(F.from_json(where, "array<array<array<array<double>>>>"), rings))
+    return F.when(kind == "Polygon", one).when(kind == "MultiPolygon", many).cast(_RINGS)
+
+
+def shapes(table: DataFrame, column: str = "wkt", kind: str = "wkt", extent: tuple[float, float, float, float] | None = None) -> DataFrame:
+    """(polygon_id, rings array<struct<part, points>>, problem) of every row of (polygon_id, text); problem is null where
+    the shape can be used."""
+    rings = {"wkt": _wkt_rings, "geojson": _geojson_rings}[kind](column)
+    points = F.flatten(F.transform("rings", lambda r: r["points"]))
+
+    def outside(p):
+        if extent:
+            return ~(p[0].between(extent[0], extent[2]) & p[1].between(extent[1], extent[3]))
+        return (p[0] != F.floor(p[0])) | (p[1] != F.floor(p[1])) | ~p[0].between(0, UNITS) | ~p[1].between(0, UNITS)
+
+    problem = (
+        F.when(F.col("polygon_id").isNull(), "no id")
+        .when(F.col("rings").isNull() | F.exists("rings", lambda r: r["points"].isNull() | F.exists(r["points"], lambda p: F.coalesce(F.size(p) < 2, F.lit(True)))), "not a polygon")
+        .when(F.exists(points, lambda p: p[0].isNull() | p[1].isNull() | F.isnan(p[0]) | F.isnan(p[1])), "not a number")
+        .when((F.size("rings") == 0) | F.exists("rings", lambda r: F.size(r["points"]) < 4), "few points")
+        .when(F.exists("rings", lambda r: (r["points"][0][0] != F.element_at(r["points"], -1)[0]) | (r["points"][0][1] != F.element_at(r["points"], -1)[1])), "not closed")
+        .when(F.exists(points, outside), "outside the extent" if extent else "not on the lattice")
+    )
+    return table.select("polygon_id", rings.alias("rings")).withColumn("problem", problem)
+
+
+def quarantine(table: DataFrame, column: str = "wkt", kind: str = "wkt", extent: tuple[float, float, float, float] | None = None) -> DataFrame:
+    """(polygon_id, problem) of the shapes that the readers leave out."""
+    return shapes(table, column, kind, extent).where("problem is not null").select("polygon_id", "problem")
+
+
+def _edges(shaped: DataFrame, extent: tuple[float, float, float, float] | None) -> DataFrame:
+    good = shaped.where("problem is null").select("polygon_id", F.posexplode(F.transform("rings", lambda r, i: F.struct(r["points"].alias("points"), (i > 0).alias("later"), r["part"].alias("part"), F.when(i > 0, F.col("rings")[i - 1]["part"] == r["part"]).otherwise(False).alias("is_hole")))).alias("ring_id", "r"))
+    points = good.select("polygon_id", "ring_id", "r.is_hole", F.posexplode("r.points").alias("edge_no", "p"))
+    x, y = snap_to_lattice(F.col("p")[0], F.col("p")[1], extent) if extent else (F.col("p")[0].cast("long"), F.col("p")[1].cast("long"))
+    points = points.select("polygon_id", "ring_id", "is_hole", F.col("edge_no").cast("long").alias("edge_no"), x.alias("x1"), y.alias("y1"))
     w = Window.partitionBy("polygon_id", "ring_id").orderBy("edge_no")
-    rows = points.select("polygon_id", "ring_id", (F.col("ring_id") > 0).alias("is_hole"), "edge_no", F.col("x").alias("x1"), F.col("y").alias("y1"), F.lead("x").over(w).alias("x2"), F.lead("y").over(w).alias("y2"))
-    return rows.where("x2 is not null and (x1 <> x2 or y1 <> y2)")
+    rows = points.withColumn("x2", F.lead("x1").over(w)).withColumn("y2", F.lead("y1").over(w))
+    return rows.where("x2 is not null and (x1 <> x2 or y1 <> y2)").select("polygon_id", "ring_id", "is_hole", "edge_no", "x1", "y1", "x2", "y2")
 
 
-def read_wkt(table: DataFrame, column: str = "wkt") -> DataFrame:
-    """Edges out of (polygon_id, wkt) with integer coordinates."""
-    rings = table.select("polygon_id", F.posexplode(F.expr(rf"regexp_extract_all({column}, '\\(([-0-9 ,]+)\\)', 1)")).alias("ring_id", "ring"))
-    points = rings.select("polygon_id", "ring_id", F.posexplode(F.split("ring", ",")).alias("edge_no", "point"))
-    xy = F.split(F.trim("point"), " +")
-    return _edges(points.select("polygon_id", "ring_id", F.col("edge_no").cast("long").alias("edge_no"), xy[0].cast("long").alias("x"), xy[1].cast("long").alias("y")))
+def read_wkt(table: DataFrame, column: str = "wkt", extent: tuple[float, float, float, float] | None = None) -> DataFrame:
+    """Edges out of (polygon_id, wkt)."""
+    return _edges(shapes(table, column, "wkt", extent), extent)
 
 
-def read_geojson(table: DataFrame, column: str = "geojson") -> DataFrame:
-    """Edges out of (polygon_id, geojson) with integer coordinates."""
-    shape = F.from_json(column, "type string, coordinates array<array<array<bigint>>>")["coordinates"]
-    rings = table.select("polygon_id", F.posexplode(shape).alias("ring_id", "ring"))
-    points = rings.select("polygon_id", "ring_id", F.posexplode("ring").alias("edge_no", "p"))
-    return _edges(points.select("polygon_id", "ring_id", F.col("edge_no").cast("long").alias("edge_no"), F.col("p")[0].alias("x"), F.col("p")[1].alias("y")))
+def read_geojson(table: DataFrame, column: str = "geojson", extent: tuple[float, float, float, float] | None = None) -> DataFrame:
+    """Edges out of (polygon_id, geojson)."""
+    return _edges(shapes(table, column, "geojson", extent), extent)
 
 
 def read_wkt_lines(spark: SparkSession, path: str) -> DataFrame:

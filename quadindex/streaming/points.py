@@ -44,6 +44,22 @@ def run_available(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(f"{base}/out")
 
 
+def run_updates(stream: DataFrame, keys: list[str], mode: str = "update") -> DataFrame:
+    """Runs an aggregating stream over what is there; every batch writes the rows that changed (or, in ``complete`` mode,
+    all), and the last state of each key counts."""
+    spark = stream.sparkSession
+    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/out/batch={number}")
+
+    q = stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    rows = spark.read.parquet(f"{base}/out")
+    others = [c for c in stream.columns if c not in keys]
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*others), "batch").alias("v")).select(*[F.col(c if c in keys else f"v.{c}").alias(c) for c in stream.columns])
+
+
 def located(events: DataFrame, tree: Tree, depth: int) -> DataFrame:
     """(event_id, ts, user_id, lev, z) of every id-carrying node around an event: stateless stream-static join by code."""
     cell = morton_encode(F.floor(F.col("x") / 2), F.floor(F.col("y") / 2))
