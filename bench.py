@@ -1,7 +1,8 @@
 """Headline queries on local[$BENCH_CPUS]; prints one JSON line.
 
-Decomposition of the four polygon groups, tree building on sampled quadrants, window and polygon queries, a spatial join
-filter, and serial baselines at a size they can manage. Times are for writing all rows to nowhere, inputs derived
+Decomposition of the four polygon groups, all levels at once and level by level, tree building on sampled quadrants,
+window and polygon queries, a spatial join filter, and serial baselines at a size they can manage; ``experiments.py`` has
+the reference's whole sweeps. Times are for writing all rows to nowhere, inputs derived
 beforehand, as in the reference's experiments (which leave loading out).
 """
 
@@ -21,6 +22,8 @@ SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 #: Depth limit by group.
 DEPTHS = {1: 9, 2: 9, 3: 8, 4: 8}
+#: Deeper limits, as in the reference's experiments, for the kernel of all levels at once.
+DEEP = {1: 11, 2: 12, 3: 12, 4: 12}
 
 
 def main() -> None:
@@ -57,6 +60,8 @@ def main() -> None:
         e = g.edges(k)
         covers[k] = written(run(f"decompose_g{k}_d{depth}", lambda e=e, depth=depth: dec.decompose(e, depth)), f"cover{k}")
         facts[f"cover_rows_g{k}"] = covers[k].count()
+    for k, depth in DEEP.items():
+        facts[f"cover_rows_g{k}_d{depth}"] = run(f"decompose_g{k}_d{depth}", lambda k=k, depth=depth: dec.decompose(g.edges(k), depth)).count()
     every = covers[1].unionByName(covers[2]).unionByName(covers[3]).unionByName(covers[4])
     for p in (16, 20):
         some = written(quadrant_sample(every, 1 << p, 0), "sample")
@@ -79,9 +84,11 @@ def main() -> None:
     start = time.perf_counter()
     facts["serial_rows"] = len(baselines.serial_covers(iter(own), 7))
     took["serial_20_polygons_g2_d7"] = round(time.perf_counter() - start, 3)
-    run("level_wise_20_polygons_g2_d7", lambda: dec.decompose(few, 7))
+    run("level_wise_20_polygons_g2_d7", lambda: dec.decompose(few, 7, kernel="clip"))
+    run("sweep_20_polygons_g2_d7", lambda: dec.decompose(few, 7))
     run("stack_baseline_g2_d6", lambda: baselines.stack_cover(g.edges(2), 6))
-    run("level_wise_g2_d6", lambda: dec.decompose(g.edges(2), 6))
+    run("level_wise_g2_d6", lambda: dec.decompose(g.edges(2), 6, kernel="clip"))
+    run("sweep_g2_d6", lambda: dec.decompose(g.edges(2), 6))
 
     size = Path(SF_DIR).name.removeprefix("sf")
     print(json.dumps({"metric": "headline queries, total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "facts": facts, "sf": size}))

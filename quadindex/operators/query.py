@@ -76,17 +76,22 @@ def _bfs(windows: DataFrame, tree: Tree, cap: int | None, observe) -> DataFrame:
     return whole
 
 
+def _cells(axis: str) -> str:
+    return f"sequence(greatest({axis}min, 0) div w, least({axis}max, {(2 << DEPTH) - 1}) div w)"
+
+
 def _zjoin(windows: DataFrame, tree: Tree, cap, observe) -> DataFrame:
     """Each window has a level of its own, whose cells are a quarter to a half as wide as the window: at most five by five
     cells cover it. Nodes at or below the level lie in one of the cells, so codes cut to that level are equal; nodes above it
     contain a cell of theirs that meets the window, and there are few. Two equi-joins on (level, code) and the exact test."""
     nodes = with_bounds(tree.nodes.where("n_ids > 0"))
     depth = tree.levels.agg(F.max("lev")).first()[0] or 0
+    windows = windows.where(f"xmax >= 0 and ymax >= 0 and xmin < {2 << DEPTH} and ymin < {2 << DEPTH}")  # the domain
     side = F.greatest(F.col("xmax") - F.col("xmin"), F.col("ymax") - F.col("ymin"), F.lit(1))
     own = F.greatest(F.lit(0), F.least(F.lit(depth), F.lit(DEPTH + 3) - F.length(F.bin(side)))).cast("int")
     cells = windows.withColumn("own", own).withColumn("clev", F.explode(F.sequence(F.lit(0), F.col("own"))))
     w = F.call_function("shiftleft", F.lit(1).cast("long"), F.lit(DEPTH + 1) - F.col("clev"))
-    cells = cells.withColumn("w", w).withColumn("cx", F.explode(F.expr("sequence(xmin div w, xmax div w)"))).withColumn("cy", F.explode(F.expr("sequence(ymin div w, ymax div w)")))
+    cells = cells.withColumn("w", w).withColumn("cx", F.explode(F.expr(_cells("x")))).withColumn("cy", F.explode(F.expr(_cells("y"))))
     cells = cells.select("query_id", *_WIN, "own", "clev", morton_encode(F.col("cx"), F.col("cy")).alias("cell"))
     used = [r[0] for r in cells.select("own").distinct().collect()]  # levels: at most DEPTH + 1
     levels = F.filter(F.array(*map(F.lit, used)) if used else F.array().cast("array<int>"), lambda x: x <= F.col("lev"))

@@ -23,7 +23,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE_SQL: dict[str, str] = {}
 
 #: Depth limits by polygon group.
-DEPTHS = {1: 8, 2: 8, 3: 7, 4: 6}
+DEPTHS = {1: 9, 2: 10, 3: 10, 4: 10}
 TREE_DEPTH = 7
 
 
@@ -298,13 +298,13 @@ def tiling_area(spark, sf_dir):
 
 
 _SWEEP = (5, 6, 7, 8)
-#: All groups, and the depth limits of the growth figures; too many cells for an oracle that tests each on its own.
+#: All groups, and the depth limits of the growth figures.
 ALL_GROUPS, ALL_DEPTHS = (1, 2, 3, 4), (7, 8, 9, 10)
 
 
-def _sweep_sql(groups: tuple[int, ...], select: str) -> str:
-    ctes = ", ".join(", ".join((o.cells_cte(d, name=f"c{d}"), o.cover_cte(d, f"c{d}", f"v{d}"))) for d in _SWEEP)
-    union = " union all ".join(f"select {d} as max_depth, polygon_id, z, lev, rel from v{d}" for d in _SWEEP)
+def _sweep_sql(groups: tuple[int, ...], select: str, depths: tuple[int, ...] = _SWEEP) -> str:
+    ctes = ", ".join(", ".join((o.cells_cte(d, name=f"c{d}"), o.cover_cte(d, f"c{d}", f"v{d}"))) for d in depths)
+    union = " union all ".join(f"select {d} as max_depth, polygon_id, z, lev, rel from v{d}" for d in depths)
     return f"with {o.edges_cte(groups)}, {ctes}, sweep as ({union}) {select}"
 
 
@@ -331,7 +331,7 @@ def _counts(sweep: DataFrame) -> DataFrame:
     return sweep.groupBy("max_depth", F.expr("cast(polygon_id div 10000000 as int)").alias("grp")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@register("quadrant_counts_all")
+@register("quadrant_counts_all", _sweep_sql(ALL_GROUPS, "select max_depth, (polygon_id // 10000000)::int as grp, count(*)::bigint as n from sweep group by 1, 2", ALL_DEPTHS))
 def quadrant_counts_all(spark, sf_dir):
     """Quadrants generated for depth limits 7 to 10 in all four groups."""
     return _counts(_sweep(Given(spark, sf_dir), ALL_GROUPS, ALL_DEPTHS))
@@ -496,16 +496,20 @@ def quadrant_sample(cover: DataFrame, n: int, seed: int) -> DataFrame:
     return cover.withColumn("__m", F.expr(_mix(seed))).orderBy("__m", "polygon_id", "lev", "z").limit(n).drop("__m")
 
 
-@register(
-    "tree_sample_build",
-    f"with {o.cover_of((1, 2), 7)}, "
-    + ", ".join(f"s{k} as (select * from cover order by {_mix(k)}, polygon_id, lev, z limit {1 << p})" for k, p in enumerate((10, 11, 12, 13)))
-    + " "
-    + " union all ".join(f"select {k} as seed, {1 << p} as n_quadrants, count(*)::bigint as n_nodes from (select distinct d, z // (4 ** (lev - d))::bigint from s{k}, generate_series(0, 16) g(d) where d <= lev) t" for k, p in enumerate((10, 11, 12, 13))),
-)
+def _samples_sql(groups: tuple[int, ...], samples: list[tuple[int, int]]) -> str:
+    taken = ", ".join(f"s{k}_{p} as (select * from cover order by {_mix(k)}, polygon_id, lev, z limit {1 << p})" for k, p in samples)
+    counted = " union all ".join(f"select {k} as seed, {1 << p} as n_quadrants, count(*)::bigint as n_nodes from (select distinct d, z // (4 ** (lev - d))::bigint from s{k}_{p}, generate_series(0, 16) g(d) where d <= lev) t" for k, p in samples)
+    return f"with {o.cover_of(groups, TREE_DEPTH)}, {taken} {counted}"
+
+
+_SAMPLES = list(enumerate((10, 11, 12, 13)))
+_ALL_SAMPLES = [(seed, p) for p in range(10, 15) for seed in range(4)]
+
+
+@register("tree_sample_build", _samples_sql((1, 2), _SAMPLES))
 def tree_sample_build(spark, sf_dir):
     """Trees of sampled quadrants of groups 1 and 2: four sizes, each with a seed of its own, as far as the oracle goes."""
-    return _sampled(Given(spark, sf_dir).cover((1, 2), 7), list(enumerate((10, 11, 12, 13))))
+    return _sampled(Given(spark, sf_dir).cover((1, 2), TREE_DEPTH), _SAMPLES)
 
 
 def _sampled(cover: DataFrame, samples: list[tuple[int, int]]) -> DataFrame:
@@ -518,7 +522,7 @@ def _sampled(cover: DataFrame, samples: list[tuple[int, int]]) -> DataFrame:
     return out
 
 
-@register("tree_sample_build_all")
+@register("tree_sample_build_all", _samples_sql(ALL_GROUPS, _ALL_SAMPLES))
 def tree_sample_build_all(spark, sf_dir):
     """Trees of sampled quadrants of all four groups: four seeds for each size from 2^10 to 2^14."""
-    return _sampled(Given(spark, sf_dir).cover(ALL_GROUPS, TREE_DEPTH), [(seed, p) for p in range(10, 15) for seed in range(4)])
+    return _sampled(Given(spark, sf_dir).cover(ALL_GROUPS, TREE_DEPTH), _ALL_SAMPLES)
