@@ -13,7 +13,8 @@ pairs of chunks, so that no task gets more than two chunks, and within a task a
 classes away emits a spanning star for each linked set instead of all pairs.
 
 Defined cases: null ids are kept (and are nobody's smallest id unless a group has no other); repeated rows are rows of
-one class; an empty table gives an empty result; other columns of the input are ignored.
+one class; of ties for the smallest id the first row is kept; texts are read whole, however long; an empty table gives an
+empty result; other columns are ignored by ``near_duplicates`` and kept, whatever their names, by ``drop_near_duplicates``.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from quadindex.llm.common import RID, key_blocks, text_or_empty, with_rid, written
+from quadindex.llm.common import DOC, RID, Scratch, key_blocks, unwrapped, wrapped, written
 from quadindex.llm.components import connected_components
 
 MAX_GROUP = 4096
@@ -52,9 +53,9 @@ def fingerprint(text: str, width: int = 4, seed: int = 42) -> int:
     return int.from_bytes(np.packbits(votes * 2 > n).tobytes(), "big")
 
 
-def fingerprints(docs: DataFrame, width: int = 4) -> DataFrame:
-    """(__rid, doc_id, fp): fp is the fingerprint as a signed long."""
-    rows = with_rid(docs).select(RID, "doc_id", text_or_empty(docs).alias("text"))
+def fingerprints(rows: DataFrame, width: int = 4) -> DataFrame:
+    """(__rid, doc_id, fp) of wrapped rows: fp is the fingerprint as a signed long."""
+    rows = rows.select(RID, F.col(f"{DOC}.doc_id").alias("doc_id"), F.coalesce(F.col(f"{DOC}.text").cast("string"), F.lit("")).alias("text"))
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in it:
@@ -165,21 +166,26 @@ def similar_fingerprints(fps: DataFrame, max_bits: int = 4, blocks: int | None =
     return dealt.mapInArrow(_links(max_bits), "a long, b long").distinct()
 
 
-def near_duplicates(docs: DataFrame, width: int = 4, max_bits: int = 4, blocks: int | None = None) -> DataFrame:
-    """(__rid, doc_id, fp, component_id, keep): component_id is the smallest doc_id reachable over links, itself
-    included; keep marks one row of each component, the first row of that id."""
-    rows = written(fingerprints(docs, width), "fingerprints")
-    classes = written(rows.groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", RID)).alias("first")), "classes")
-    comps = connected_components(similar_fingerprints(classes.select("fp"), max_bits, blocks)).withColumnRenamed("node", "fp")
+def _grouped(docs: DataFrame, width: int, max_bits: int, blocks: int | None) -> DataFrame:
+    """(__rid, doc_id, fp, component_id, keep) of wrapped rows."""
+    rows, scratch = written(fingerprints(docs, width), "fingerprints"), Scratch()
+    classes = scratch(rows.groupBy("fp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", RID)).alias("first")), "classes")
+    comps = connected_components(similar_fingerprints(classes.select("fp"), max_bits, blocks), scratch=scratch).withColumnRenamed("node", "fp")
     labels = classes.join(comps, "fp", "left").select("fp", "first", F.coalesce("component", "fp").alias("component"))
     reps = labels.groupBy("component").agg(F.min("first").alias("rep"))
     labels = written(labels.join(reps, "component").select("fp", F.col("rep.doc_id").alias("component_id"), F.col(f"rep.{RID}").alias("rep_rid")), "labels")
-    out = rows.join(labels, "fp")
-    return out.select(RID, "doc_id", "fp", "component_id", (F.col(RID) == F.col("rep_rid")).alias("keep"))
+    scratch.clear()
+    return rows.join(labels, "fp").select(RID, "doc_id", "fp", "component_id", (F.col(RID) == F.col("rep_rid")).alias("keep"))
+
+
+def near_duplicates(docs: DataFrame, width: int = 4, max_bits: int = 4, blocks: int | None = None) -> DataFrame:
+    """(__rid, doc_id, fp, component_id, keep): component_id is the smallest doc_id reachable over links, itself
+    included; keep marks one row of each component, the first row of that id."""
+    return _grouped(wrapped(docs), width, max_bits, blocks)
 
 
-def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, width: int = 4, max_bits: int = 4, blocks: int | None = None) -> DataFrame:
     """The documents, all columns, with one row of each near-duplicate group."""
-    rows = with_rid(docs)
-    keep = near_duplicates(docs, **options).where("keep").select(RID)
-    return rows.join(keep, RID, "left_semi").drop(RID)
+    rows = wrapped(docs)
+    keep = _grouped(rows, width, max_bits, blocks).where("keep").select(RID)
+    return rows.join(keep, RID, "left_semi").select(*unwrapped(docs))

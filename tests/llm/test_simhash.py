@@ -3,6 +3,7 @@ import re
 
 import numpy as np
 import xxhash
+from pyspark.sql import functions as F
 
 from quadindex.llm.components import connected_components
 from quadindex.llm.simhash_dedup import drop_near_duplicates, fingerprint, near_duplicates, similar_fingerprints
@@ -49,7 +50,7 @@ def test_near_duplicates_against_brute_force(spark):
                 own[rng.randrange(len(own))] = "edit"
             rows.append((g * 50 + k, " ".join(own)))
     rows.append(rows[-1])
-    docs = spark.createDataFrame([(i, t, 0, "x") for i, t in rows], "doc_id long, text string, fp int, component_id string")
+    docs = spark.createDataFrame([(i, t, 0, "x") for i, t in rows], "doc_id long, text string, fp int, component_id string").withColumn("__rid", F.lit("own")).withColumn("__doc", F.lit(1))
     got = near_duplicates(docs).collect()
     assert len(got) == len(rows)
     fps = [plain_fingerprint(t) for _, t in rows]
@@ -95,3 +96,18 @@ def test_components_of_paths_and_stars(spark):
     got = connected_components(spark.createDataFrame([*edges, (7, 7)], "a long, b long"))
     assert {r["node"]: r["component"] for r in got.collect()} == want
     assert connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+def test_pivots_discard_most_pairs_of_a_key_and_no_link():
+    """Fingerprints that share two of six blocks, as under one key: the triangle inequality alone leaves few pairs to verify."""
+    from quadindex.llm.simhash_dedup import _table, pivots
+
+    rng = np.random.default_rng(5)
+    fp = rng.integers(0, 1 << 63, size=400, dtype=np.uint64) & np.uint64((1 << 42) - 1)
+    fp[200:] = fp[:200] ^ (np.uint64(1) << rng.integers(0, 42, size=200, dtype=np.uint64))
+    table = _table(fp, pivots()).astype(int)
+    a, b = np.triu_indices(len(fp), 1)
+    left = (np.abs(table[:, a] - table[:, b]) <= 4).all(axis=0)
+    near = np.bitwise_count(fp[a] ^ fp[b]) <= 4
+    assert near.sum() >= 200 and left[near].all()
+    assert left.sum() - near.sum() < 0.02 * (~near).sum()
