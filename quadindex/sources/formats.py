@@ -38,17 +38,20 @@ def to_geojson(edges: DataFrame) -> DataFrame:
 
 _RINGS = "array<struct<part:int,points:array<array<double>>>>"
 _NUMBER = r"[-+]?(?:[0-9]+[.]?[0-9]*|[.][0-9]+)(?:[eE][-+]?[0-9]+)?"
-_POINT = rf"{_NUMBER}(?: +{_NUMBER})+"
-_RING = rf"\( *{_POINT}(?: *, *{_POINT})* *\)"
-_PART = rf"\( *{_RING}(?: *, *{_RING})* *\)"
-_WKT = rf"^(?:POLYGON *{_PART}|MULTIPOLYGON *\( *{_PART}(?: *, *{_PART})* *\))$"
+
+
+def _well_formed(text):
+    """Numbers become n, points p; then lists shrink to their first member, and one shape is left."""
+    shape = F.regexp_replace(text, _NUMBER, "n")
+    for was, now in (("n n n", "p"), ("n n", "p"), (" ", ""), (",p", ""), (",(p)", ""), (",((p))", "")):
+        shape = F.replace(shape, F.lit(was), F.lit(now))
+    return shape.isin("POLYGON((p))", "MULTIPOLYGON(((p)))")
 
 
 def _wkt_rings(column: str):
-    """rings of well-formed text, else null. Possessive steps aren't needed: text is checked once and then only split."""
+    """rings of well-formed text, else null."""
     text = F.trim(F.regexp_replace(F.upper(F.col(column)), r"\s+", " "))
-    head = F.regexp_extract(text, r"^(MULTIPOLYGON|POLYGON)", 1)
-    body = F.regexp_replace(F.substring_index(text, head, -1), r"[() ]*\)[() ]*,[() ]*\([() ]*\([() ]*", ";")  # between parts
+    body = F.regexp_replace(F.regexp_replace(text, r"^(MULTI)?POLYGON", ""), r"[() ]*\)[() ]*,[() ]*\([() ]*\([() ]*", ";")  # between parts
     body = F.regexp_replace(body, r"[ ]*\)[ ]*,[ ]*\([ ]*", "|")  # between rings
     body = F.regexp_replace(body, r"[()]", "")
 
@@ -56,7 +59,7 @@ def _wkt_rings(column: str):
         return F.struct(part.cast("int").alias("part"), F.transform(F.split(t, ","), lambda p: F.transform(F.split(F.trim(p), " +"), lambda v: v.try_cast("double"))).alias("points"))
 
     parts = F.transform(F.split(body, ";"), lambda t, i: F.transform(F.split(t, r"\|"), lambda r: ring(r, i)))
-    return F.when(text.rlike(_WKT), F.flatten(parts).cast(_RINGS))
+    return F.when(_well_formed(text), F.flatten(parts).cast(_RINGS))
 
 
 def _geojson_rings(column: str):

@@ -121,6 +121,35 @@ def test_formats(given, spark, tmp_path):
     assert formats.quadrants_to_wkt(cover).where("wkt like 'POLYGON((%'").count() == cover.count()
 
 
+def test_shapes_of_all_kinds(spark):
+    square = "1 1, 9 1, 9 9, 1 9, 1 1"
+    rows = [
+        (1, f"POLYGON (({square}))"),
+        (2, f" polygon(({square}),(3 3,5 3,5 5,3 3)) "),
+        (3, f"MULTIPOLYGON ((({square}), (3 3, 5 3, 5 5, 3 3)), ((21 21, 29 21, 29 29, 21 21)))"),
+        (4, "POLYGON ((1 1, 9 1, 9 9))"),
+        (5, "POLYGON ((1.5 1, 9 1, 9 9, 1.5 1))"),
+        (6, "POLYGON EMPTY"),
+        (7, None),
+        (None, f"POLYGON (({square}))"),
+        (8, "POLYGON ((1 1, 9 1, 9 9, 7 7))"),
+        (9, "POINT (1 1)"),
+        (10, "POLYGON ((1 1, 9 x, 9 9, 1 1))"),
+        (11, f"POLYGON (({square})"),
+    ]
+    df = spark.createDataFrame(rows, "polygon_id long, wkt string")
+    problems = {r["polygon_id"]: r["problem"] for r in formats.quarantine(df).collect()}
+    assert problems == {4: "few points", 5: "not on the lattice", 6: "not a polygon", 7: "not a polygon", None: "no id", 8: "not closed", 9: "not a polygon", 10: "not a polygon", 11: "not a polygon"}
+    rings = sorted((r["polygon_id"], r["ring_id"], r["is_hole"], r["n"]) for r in formats.read_wkt(df).groupBy("polygon_id", "ring_id", "is_hole").agg(F.count(F.lit(1)).alias("n")).collect())
+    assert rings == [(1, 0, False, 4), (2, 0, False, 4), (2, 1, True, 3), (3, 0, False, 4), (3, 1, True, 3), (3, 2, False, 3)]
+    geo = [(1, '{"type":"Polygon","coordinates":[[[1.5,1],[9,1],[9,9],[1.5,1]]]}'), (2, '{"type":"MultiPolygon","coordinates":[[[[1,1],[9,1],[9,9],[1,1]]],[[[21,21],[29,21],[29,29],[21,21]]]]}'), (3, '{"type":"Point","coordinates":[1,1]}'), (4, "nonsense")]
+    g = spark.createDataFrame(geo, "polygon_id long, geojson string")
+    assert {r["polygon_id"] for r in formats.quarantine(g, "geojson", "geojson").collect()} == {1, 3, 4}
+    assert formats.read_geojson(g).select("polygon_id", "ring_id", "is_hole").distinct().count() == 2
+    e = formats.read_geojson(g.where("polygon_id = 1"), extent=(0.0, 0.0, 16.0, 16.0)).orderBy("edge_no").first()
+    assert (e["x1"], e["y1"], e["x2"], e["y2"]) == (2 * 6144 + 1, 2 * 4096 + 1, 2 * 36864 + 1, 2 * 4096 + 1)
+
+
 def test_rings_that_are_no_rings(spark):
     v = [(1, 0, False, 1, 1), (1, 0, False, 9, 1), (2, 0, False, 1, 1), (2, 0, False, 3, 1), (2, 0, False, 5, 1), (None, 0, False, 1, 1)]
     v += [(3, 0, False, x, y) for x, y in ((1, 1), (9, 1), (9, 9))] + [(3, 1, True, x, y) for x, y in ((3, 3), (11, 3), (5, 5))]
