@@ -23,7 +23,7 @@ CPUS = os.environ.get("BENCH_CPUS", "8")
 #: Depth limit by group.
 DEPTHS = {1: 9, 2: 9, 3: 8, 4: 8}
 #: Deeper limits, as in the reference's experiments, for the kernel of all levels at once.
-DEEP = {1: 11, 2: 12, 3: 12, 4: 12}
+DEEP = {1: 10, 2: 12, 3: 12, 4: 12}
 
 
 def main() -> None:

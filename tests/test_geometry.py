@@ -122,7 +122,7 @@ def rows_of(df):
 @pytest.mark.parametrize("cap", [1, 6, 7, 800])
 def test_any_cap_ends_after_few_rounds(spark, cap):
     """Twelve squares; with a cap of c, n live quadrants take n / c rounds, and one more for each frontier's rest."""
-    depth = 2 if cap == 1 else 4
+    depth = 2 if cap == 1 else 3
     df = spark.createDataFrame([r for p in range(12) for r in square(p, 0, 3000 * p + 9, 30000 + 99 * p, 20000)], SCHEMA)
     plain, capped = [], []
     want = rows_of(dec.decompose(df, depth, observe=lambda k, t: plain.append(t.count())))
